@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import line_dedup, sharding, simhash, token_count
+from . import context_hash, language_id, line_dedup, pii, sharding, simhash, token_count
 
 
 def queries() -> dict:
@@ -10,7 +10,10 @@ def queries() -> dict:
         "op2_token_counts": token_count.op2_token_counts,
         "op5_sharding": sharding.op5_sharding,
         "op6_line_dedup": line_dedup.op6_line_dedup,
+        "op7_context_hash": context_hash.op7_context_hash,
         "op8_simhash": simhash.op8_simhash,
+        "op9_pii": pii.op9_pii,
+        "op10_language_id": language_id.op10_language_id,
     }
 
 
