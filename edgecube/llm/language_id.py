@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import load
+from .common import load, share
 
 ORDER = 4
 #: Fixed bounds of the training sample, for each language: rows and bytes.
@@ -206,10 +206,10 @@ def train(labelled: DataFrame, id_col: str = "doc_id", text: str = "text", lang:
 def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(id, lang_pred, score, bits_per_byte); only the text is looked at."""
     id_type = docs.schema[id_col].dataType.simpleString()
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = share(docs.sparkSession, model)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        m = shared.value
+        m = shared()
         for b in batches:
             got = m.predict(list(b["__text"]))
             yield pd.DataFrame({"__id": b["__id"], "lang_pred": [g[0] for g in got], "score": [g[1] for g in got], "bits_per_byte": [g[2] for g in got]})

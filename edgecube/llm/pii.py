@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import load
+from .common import load, share
 
 BASE = ("email", "ip", "card", "phone")
 MORE = ("bank", "id", "key", "name_at", "phone_local", "ipv6")
@@ -315,10 +315,10 @@ def fit(docs: DataFrame, rows: int = SAMPLE_ROWS, id_col: str = "doc_id", text:
 def find_pii(docs: DataFrame, fitted, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(id, counts of base spans, base_sha256, spans, redacted)."""
     id_type = docs.schema[id_col].dataType.simpleString()
-    shared = docs.sparkSession.sparkContext.broadcast(fitted)
+    shared = share(docs.sparkSession, fitted)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        f = shared.value
+        f = shared()
         for b in batches:
             cols: dict[str, list] = {f"n_{k}": [] for k in BASE} | {"base_sha256": [], "spans": [], "redacted": []}
             for t in b["__text"]:
