@@ -19,6 +19,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -218,6 +220,29 @@ def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text: str =
     return rows.mapInPandas(run, f"__id {id_type}, lang_pred string, score double, bits_per_byte double").withColumnRenamed("__id", id_col)
 
 
+def keep_known(docs: DataFrame, model: Model, most_bits: float = 7.0, text: str = "text", lang: str = "lang") -> DataFrame:
+    """Documents with a language: ``und`` goes, and so does text that no model codes below ``most_bits`` bits a byte.
+
+    All columns stay; a null language is filled with the predicted one.
+    """
+    shared = share(docs.sparkSession, model)
+    at = docs.columns.index(text)
+    names = docs.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        m = shared()
+        for b in batches:
+            got = m.predict(b.column(at).to_pylist())
+            keep = pa.array([g[0] != "und" and g[2] <= most_bits for g in got])
+            if lang in names:
+                i = names.index(lang)
+                filled = pc.coalesce(b.column(i), pa.array([g[0] for g in got], b.column(i).type))
+                b = b.set_column(i, b.schema.field(i), filled)
+            yield b.filter(keep)
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def held_out(id_col: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(id_col).cast("string")) % 4 == 2, F.lit(False))
 

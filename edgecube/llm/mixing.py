@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bytescan import Scanner, blocks
-from .common import cut, load, share
+from .common import cut, load, row_key, share
 from .language_id import Table
 
 #: Fixed bound of the labelled sample.
@@ -155,7 +155,7 @@ def score(docs: DataFrame, model: SoftClassifier, id_col: str = "doc_id", text:
     return rows.mapInPandas(run, shape).withColumnRenamed("__id", id_col)
 
 
-def fit_rates(scored: DataFrame, targets: list[float], rounds: int = 60, tolerance: float = 1e-4) -> tuple[DataFrame, list[float], list[float]]:
+def fit_rates(scored: DataFrame, targets: list[float], rounds: int = 30, tolerance: float = 1e-3) -> tuple[DataFrame, list[float], list[float]]:
     """Rates by posteriors: (p_0.., rate), with the domain tokens reached and wanted.
 
     ``targets``: wanted tokens of each domain. Each round is one distributed sum of k numbers.
@@ -176,35 +176,53 @@ def fit_rates(scored: DataFrame, targets: list[float], rounds: int = 60, toleran
             break
         move = sum((F.col(p) * F.lit(float(v)) for p, v in zip(ps, push, strict=True)), F.lit(0.0))
         now = now.withColumn("rate", F.greatest(F.lit(0.0), F.col("rate") - move))
-        if i % 8 == 0:
+        if i % 5 == 0:
             now = cut(now, "rates")
         reached = np.array([x or 0.0 for x in now.agg(*[F.sum(F.col("n") * F.col("rate") * F.col(p)) for p in ps]).first()])
     return cut(now.select(*ps, "rate"), "rates"), reached.tolist(), wanted.tolist()
 
 
-def mix(docs: DataFrame, labels: DataFrame, domain: Column, weights: dict[str, float] | None, id_col: str = "doc_id", text: str = "text", share: float = 1.0) -> DataFrame:
+def mix(
+    docs: DataFrame, labels: DataFrame, domain: Column, weights: dict[str, float] | None, id_col: str = "doc_id", text: str = "text",
+    share: float = 1.0, keep_others: bool = False, row_col: str | None = None,
+) -> DataFrame:
     """(id, n_tokens, posteriors, rate, copies): documents at rates that bring domains to ``weights``.
 
     ``weights``: share of tokens for each domain, summing to 1 over those named; unnamed domains share what is left by size;
-    None keeps the natural shares. ``share``: wanted tokens as a share of all. ``copies``: the rate rounded up or down by a hash of
-    the id, with the rate as its expectation.
+    None keeps the natural shares. ``share``: wanted tokens as a share of all. ``keep_others``: unnamed domains keep their natural
+    tokens instead. A target is never below the domain's floor, the tokens that documents of other domains carry there by
+    uncertainty: no rates could reach less without dropping those too. ``copies``: the rate rounded up or down by a hash of the
+    id, with the rate as its expectation. ``row_col``: column that names a row, if not the id.
     """
     model = fit_classifier(docs, labels, domain, id_col=id_col, text=text)
-    scored = cut(score(docs, model, id_col, text), "scored")
+    row_col = row_col or id_col
+    scored = cut(score(docs, model, row_col, text), "scored")
     names = model.domains
-    sums = scored.agg(*[F.sum(F.col("n_tokens") * F.col(f"p_{j}")) for j in range(len(names))]).first()
-    natural = np.array([x or 0.0 for x in sums])
+    p = [F.col(f"p_{j}") for j in range(len(names))]
+    most = F.greatest(*p) if len(p) > 1 else p[0]
+    sums = scored.agg(*[F.sum(F.col("n_tokens") * x) for x in p], *[F.sum(F.when(x < most, F.col("n_tokens") * x).otherwise(0.0)) for x in p]).first()
+    natural, floor = (np.array([x or 0.0 for x in part]) for part in (sums[: len(names)], sums[len(names) :]))
     given = weights or {}
-    rest = natural * [d not in given for d in names]
-    left = max(0.0, 1 - sum(given.get(d, 0.0) for d in names))
-    rest = rest / max(rest.sum(), 1e-12) * left
-    targets = natural.sum() * share * (np.array([given.get(d, 0.0) for d in names]) + rest)
-    rates, _, _ = fit_rates(scored, targets.tolist())
+    if keep_others:
+        targets = np.array([given[d] * natural.sum() if d in given else n for d, n in zip(names, natural, strict=True)])
+    else:
+        rest = natural * [d not in given for d in names]
+        left = max(0.0, 1 - sum(given.get(d, 0.0) for d in names))
+        targets = natural.sum() * share * (np.array([given.get(d, 0.0) for d in names]) + rest / max(rest.sum(), 1e-12) * left)
+    rates, _, _ = fit_rates(scored, np.maximum(targets, floor).tolist())
     ps = [f"p_{j}" for j in range(len(names))]
-    out = scored.join(rates, ps).withColumn("rate", F.col("rate"))
-    chance = F.pmod(F.xxhash64(F.lit(41), id_col), F.lit(1 << 30)) / F.lit(float(1 << 30))
+    out = scored.join(rates, ps)
+    chance = F.pmod(F.xxhash64(F.lit(41), row_col), F.lit(1 << 30)) / F.lit(float(1 << 30))
     named = F.map_from_arrays(F.array(*map(F.lit, names)), F.array(*map(F.col, ps)))
-    return out.select(id_col, "n_tokens", named.alias("posteriors"), "rate", F.floor(F.col("rate") + chance).cast("long").alias("copies"))
+    return out.select(row_col, "n_tokens", named.alias("posteriors"), "rate", F.floor(F.col("rate") + chance).cast("long").alias("copies"))
+
+
+def drop_by_rate(docs: DataFrame, labels: DataFrame, domain: Column, unwanted: tuple[str, ...] = ("toxic",), least: float = 0.5) -> DataFrame:
+    """Documents at rates that bring the unwanted domains to their floor; those whose rate falls under ``least`` go."""
+    keyed = docs.select("*", F.concat_ws(":", *row_key(F.col("doc_id"), F.col("text"))).alias("__row"))
+    rates = mix(keyed, labels, domain, dict.fromkeys(unwanted, 0.0), keep_others=True, row_col="__row")
+    gone = rates.where(F.col("rate") < least).select("__row").distinct()
+    return keyed.join(cut(gone, "gone"), "__row", "left_anti").select(*docs.columns)
 
 
 def label_domain() -> Column:
@@ -212,6 +230,11 @@ def label_domain() -> Column:
     return F.when(F.col("toxic") == 1, "toxic").when(F.col("quality") == 0, "noisy").when(F.col("quality") == 1, "plain")
 
 
+def toxic_domain() -> Column:
+    """Domain of a labelled row: toxic or fit."""
+    return F.when(F.col("toxic") == 1, "toxic").when(F.col("toxic") == 0, "fit")
+
+
 def op1_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rates that bring plain text to 85 % of the tokens, noisy to 15 % and toxic to none."""
     docs = load(spark, sf_dir, "documents").select("doc_id", "text")
