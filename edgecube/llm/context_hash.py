@@ -135,7 +135,9 @@ def _in_order(docs: DataFrame, id_col: str, text: str, part_rows: int, most_part
     match = (rows["span"] == first["span"]) & rows["__id"].eqNullSafe(first["top"])
     guests = rows.join(F.broadcast(first), match).select("__id", "__text", F.col("closes").alias("span"), F.lit(True).alias("guest"))
     every = rows.withColumn("guest", F.lit(False)).unionByName(guests)
-    return every.repartition(max(1, len(order)), "span").sortWithinPartitions("span", "guest", F.desc_nulls_last("__id"), "__text")
+    at = F.lit(order[0] if order else 0) - F.col("span")  # one range for each partition
+    wide = (order[0] - order[-1] + 1) if order else 1
+    return every.withColumn("__at", at.cast("int")).repartitionById(max(1, wide), "__at").drop("__at").sortWithinPartitions("span", "guest", F.desc_nulls_last("__id"), "__text")
 
 
 def fingerprint_edits(docs: DataFrame, id_col: str = "doc_id", text: str = "text", part_rows: int = 4000) -> DataFrame:
