@@ -175,7 +175,7 @@ def a_sources(spark, d):
 
 @query("a_exact_quantile", f"{R} SELECT status, quantile_disc(size, 0.95) AS p95 FROM requests GROUP BY 1")
 def a_exact_quantile(spark, d):
-    return requests(spark, d).groupBy("status").agg(F.expr("percentile_disc(0.95) WITHIN GROUP (ORDER BY size)").alias("p95"))
+    return requests(spark, d).groupBy("status").agg(F.expr("CAST(percentile_disc(0.95) WITHIN GROUP (ORDER BY size) AS BIGINT)").alias("p95"))
 
 
 @query("a_hist", f"{R} SELECT node, {HIST.bucket_sql('size', 16)} AS bucket, count(*) AS n FROM requests GROUP BY ALL")
@@ -205,7 +205,7 @@ def a_kll(spark, d):
     spec = CubeSpec("s", (Dim("node", "node", "int"), Dim("status", "status")), (Agg("kll", "q", "size", {"p": 0.5}),))
     est = Cube.insert(spec, r).rollup(["status"]).finish()
     rank = r.join(est, "status").groupBy("status", "q").agg(F.avg((F.col("size") <= F.col("q")).cast("double")).alias("rank"))
-    exact = r.groupBy("status").agg(F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY size)").alias("exact"))
+    exact = r.groupBy("status").agg(F.expr("CAST(percentile_disc(0.5) WITHIN GROUP (ORDER BY size) AS BIGINT)").alias("exact"))
     return rank.join(exact, "status").select("status", "exact", (F.abs(F.col("rank") - 0.5) < 0.03).alias("close"))
 
 
