@@ -91,6 +91,8 @@ class Model:
         self.langs, self.order = sorted(samples), order
         self.floor = 8.0
         n = len(self.langs)
+        if not n:
+            return
         costs: list[tuple[np.ndarray, np.ndarray]] = []  # by order: keys of (context, symbol), cost under each language
         escapes: list[tuple[np.ndarray, np.ndarray]] = []  # by order: keys of contexts, cost of an escape (0: unseen)
         seen, ctx = [], []

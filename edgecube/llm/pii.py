@@ -244,8 +244,8 @@ def train(texts: list[str], seed: int = 42, precision: float = 0.98) -> tuple[Bo
             x.append(features(t, c))
             y.append(float(secret))
             kinds.append(c[2])
-        # corrupted formats: plain long words and numbers in running text are not personal
-        for w in re.findall(r"\w{20,}", t)[:3]:
+        # corrupted formats: numbers with hyphens in running text are not personal
+        for w in re.findall(r"\w{4,}", t)[:1]:
             made = f"{w} {rng.integers(1000, 99999)}-{rng.integers(10, 99)}-{rng.integers(1000, 9999)} {w}"
             for c in candidates(made):
                 x.append(features(made, c))

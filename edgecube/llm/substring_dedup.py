@@ -44,7 +44,7 @@ class Anchors:
     """Finds the slices of texts; its tables are made once for each task."""
 
     def __init__(self, length: int = LENGTH, gram: int = GRAM, seed: int = 1, piece: int = PIECE):
-        self.length, self.gram = length, gram
+        self.length, self.gram = length, min(gram, max(1, length * 2 // 5))
         n = piece + length + 1
         up, down = np.full(n, _ODD, np.uint64), np.full(n, pow(_ODD, -1, 1 << 64), np.uint64)
         up[0] = down[0] = 1
