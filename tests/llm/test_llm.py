@@ -217,7 +217,11 @@ def test_pii_query_shape(odd, none):
 
 def test_pii_adds_obfuscated():
     rng = random.Random(0)
-    texts = [f"word{i} mail joe{i}.doe@mail{i % 9}.example.com and call +1 ({rng.randint(200, 999)}) 555-{rng.randint(1000, 9999)} now" for i in range(300)]
+    name = lambda n: "".join(rng.choice("abcdefghij") for _ in range(n))
+    texts = []
+    for _ in range(400):
+        mail = f"{name(rng.randint(2, 9))}.{name(rng.randint(2, 7))}@{name(rng.randint(3, 9))}.example.com"
+        texts.append(f"{name(6)} {mail} {name(rng.randint(18, 30))} +1 ({rng.randint(200, 999)}) 555-{rng.randint(1000, 9999)} {name(4)}")
     fitted = pii.train(texts)
     t = "please contact jane.roe (at) mail7 [dot] example [dot] com today"
     base, every = pii.all_spans(t, fitted)
