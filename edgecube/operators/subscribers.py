@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from edgecube.functions.hierarchy import bucket
+from edgecube.operators.cube import Cube
 
 
 def arrivals(rows: DataFrame, window_us: int, node: str = "node", us: str = "us", arrival: str = "arrival") -> DataFrame:
@@ -39,6 +40,16 @@ def default_emits(rows: DataFrame, window_us: int, sources: int, timeout_us: int
     return timed.join(seen, "window", "left").select("window", "emit_time", F.coalesce("n_sources", F.lit(0)).alias("n_sources"), (F.coalesce("n_sources", F.lit(0)) == sources).alias("complete"))
 
 
+def once(cube: Cube, keep: list[str] | None = None, **where) -> DataFrame:
+    """One-shot: a slice or roll-up of the cube as it is now."""
+    return (cube if keep is None else cube.rollup(keep)).slice(**where)
+
+
+def variable(cube: Cube, steps_us: list[int], level: int) -> tuple[DataFrame, float]:
+    """Roll-up at a tunable step: the cells at ``level``, and their declared relative bandwidth, step one over step."""
+    return cube.tumble(steps_us[level]).cells, steps_us[0] / steps_us[level]
+
+
 def completeness(emits: DataFrame, sources: int) -> DataFrame:
     """Share of the sources that are in each result."""
     return emits.select("window", "n_sources", F.lit(sources).alias("sources"), (F.col("n_sources") / F.lit(float(sources))).alias("share"))

@@ -21,8 +21,11 @@ def _kth(totals: DataFrame, group: Sequence[str], item: str, value: str, k: int)
     return top.groupBy(*group).agg(F.when(F.count(F.lit(1)) == k, F.min(value)).otherwise(F.lit(0)).alias("tau"))
 
 
-def global_topk(cells: DataFrame, node: str, item: str, value: str, k: int, group: Sequence[str] = (), nodes: int | None = None) -> tuple[DataFrame, DataFrame]:
-    """(result: group, item, total, rank; stats: round, rows_sent) from partial sums by (group, node, item)."""
+def global_topk(cells: DataFrame, node: str, item: str, value: str, k: int, group: Sequence[str] = (), nodes: int | None = None, fallback: float | None = None) -> tuple[DataFrame, DataFrame]:
+    """(result: group, item, total, rank; stats: round, rows_sent) from partial sums by (group, node, item).
+
+    ``fallback``: where round two would send more than this share of all cells (even data), the cells are summed directly.
+    """
     g = ["__g"]
     whole = F.struct(*group) if group else F.lit(0)
     c = cells.select(whole.alias("__g"), *group, F.col(node).alias("__node"), F.col(item).alias("__item"), F.col(value).alias("__v")).persist()
@@ -37,6 +40,8 @@ def global_topk(cells: DataFrame, node: str, item: str, value: str, k: int, grou
     tau2 = _kth(known, g, "__item", "t", k).withColumnRenamed("tau", "tau2")
     alive = known.join(tau2, "__g").where(F.col("t") + (F.lit(n) - F.col("m")) * F.col("tau1") / n >= F.col("tau2")).select("__g", "__item")
     third = c.join(alive, ["__g", "__item"], "left_semi")
+    if fallback is not None and second.count() > fallback * c.count():
+        third = c
     total = third.groupBy("__g", *group, "__item").agg(F.sum("__v").alias("total"))
     rank = F.row_number().over(Window.partitionBy("__g").orderBy(F.desc("total"), "__item"))
     result = total.withColumn("rank", rank).where(F.col("rank") <= k).select(*group, F.col("__item").alias(item), "total", "rank")

@@ -248,6 +248,22 @@ def s_clock(spark, d):
     return sub.clock(requests(spark, d), 6 * HOUR, 24 * HOUR, [F.count(F.lit(1)).alias("n")])
 
 
+@query("s_variable", f"{R} SELECT step, cells, rel FROM (SELECT {HOUR}::BIGINT AS step, count(*) AS cells, 1.0::DOUBLE AS rel FROM (SELECT DISTINCT node, us // {HOUR}, url, status FROM requests) UNION ALL SELECT {5 * HOUR}, count(*), 0.2 FROM (SELECT DISTINCT node, us // {5 * HOUR}, url, status FROM requests) UNION ALL SELECT {10 * HOUR}, count(*), 0.1 FROM (SELECT DISTINCT node, us // {10 * HOUR}, url, status FROM requests))")
+def s_variable(spark, d):
+    """A roll-up with a tunable step: declared relative bandwidth, and the cells it really sends."""
+    c, steps, out = cube(spark, d), [HOUR, 5 * HOUR, 10 * HOUR], None
+    for level, step in enumerate(steps):
+        cells, rel = sub.variable(c, steps, level)
+        one = cells.agg(F.count(F.lit(1)).alias("cells")).select(F.lit(step).cast("bigint").alias("step"), "cells", F.lit(rel).alias("rel"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("s_once", f"{R} SELECT url, count(*) AS n FROM requests WHERE status = 'error' GROUP BY 1")
+def s_once(spark, d):
+    return sub.once(cube(spark, d).rollup(["url", "status"]), where=F.col("status") == "error").select("url", "n")
+
+
 @query("s_frontier", f"{R} SELECT min(top) AS frontier FROM (SELECT node, max(us) AS top FROM requests GROUP BY 1)")
 def s_frontier(spark, d):
     return sub.frontier(requests(spark, d))

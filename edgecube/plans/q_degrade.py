@@ -147,6 +147,13 @@ def t_topk_local_merge(spark, d):
     return topk.merge_local_topk(c, "node", "k", "n", 10)
 
 
+@query("t_topk_even", f"{R} SELECT k, total, rank::INT AS rank FROM (SELECT k, count(*) AS total, row_number() OVER (ORDER BY count(*) DESC, k) AS rank FROM requests GROUP BY 1) WHERE rank <= 10")
+def t_topk_even(spark, d):
+    """On even data round two would send nearly everything: the cells are summed directly."""
+    c = requests(spark, d).groupBy("node", "k").agg(F.count(F.lit(1)).alias("n"))
+    return topk.global_topk(c, "node", "k", "n", 10, fallback=0.5)[0]
+
+
 @query("y_topk_quality", f"{LOCAL}, e AS (SELECT k, row_number() OVER (ORDER BY sum(n) DESC, k) AS rank FROM cells GROUP BY 1) SELECT count(*) AS k, count(b.rank) AS hits, count(b.rank) / CAST(count(*) AS DOUBLE) AS recall, CAST(coalesce(sum(abs(e.rank - b.rank)), 0) AS BIGINT) AS rank_error FROM e LEFT JOIN (SELECT k, rank FROM a WHERE rank <= 10) b ON e.k = b.k WHERE e.rank <= 10")
 def y_topk_quality(spark, d):
     """Recall and rank error of the merged local lists."""
