@@ -140,8 +140,8 @@ def shard_pipeline(docs: DataFrame, shards: int = 40) -> DataFrame:
     groups = cut(keyed.groupBy(F.col("__d1").alias("__t1"), F.col("__d2").alias("__t2")).agg(F.sum(F.col("__w") + 16).alias("weight")), "groups")
     shard = assign_groups(groups, shards).select(F.col("__t1").alias("__d1"), F.col("__t2").alias("__d2"), "shard")
     rows = keyed.join(shard, ["__d1", "__d2"])
-    placed = cut(rows.select(*keep, (F.col("__w") + 16).alias("size"), "shard"), "placed")
-    return with_slots(placed, shards, ["doc_id", "size"], placed.count())
+    placed = rows.select(*keep, (F.col("__w") + 16).alias("size"), "shard")  # texts are not written once more
+    return with_slots(placed, shards, ["doc_id", "size"], docs.count())
 
 
 def op5_sharding(spark: SparkSession, sf_dir: str, shards: int = 40) -> DataFrame:
