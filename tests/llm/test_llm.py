@@ -369,6 +369,22 @@ def test_near_dedup(spark, odd, none):
     assert near_dedup.drop_near(none).count() == 0
 
 
+def test_contiguous_edits_share_a_band():
+    """Tails cut or replaced, just over the limit: found at a rate that no row count enters."""
+    rng = np.random.default_rng(8)
+    bands, met, n = near_dedup.bands_for(0.8), 0, 0
+    for k in range(400):
+        words = rng.integers(1, 1 << 63, 370, dtype=np.uint64)
+        other = words[: int(370 * 0.825)] if k % 2 else np.concatenate([words[:333], rng.integers(1, 1 << 63, 37, dtype=np.uint64)])
+        a, b = near_dedup.shingles(words), near_dedup.shingles(other)
+        same = len(np.intersect1d(a, b))
+        assert same >= 0.8 * (len(a) + len(b) - same)
+        met += bool(np.isin(near_dedup.band_keys(a, bands), near_dedup.band_keys(b, bands)).any())
+        n += 1
+    assert met / n > 0.99
+    assert 1 - (1 - 0.8**near_dedup.ROWS) ** bands >= 0.999
+
+
 # --- the pipeline
 
 
