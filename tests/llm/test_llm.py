@@ -385,6 +385,20 @@ def test_contiguous_edits_share_a_band():
     assert 1 - (1 - 0.8**near_dedup.ROWS) ** bands >= 0.999
 
 
+def test_near_dedup_is_exact_at_the_limit(spark):
+    """Long texts just over and just under a Jaccard similarity of 0.8, decided by their shingles."""
+    rng = random.Random(6)
+    rows, want = [], set()
+    for k in range(60):
+        words = [f"w{rng.randint(0, 10**9)}" for _ in range(366)]
+        at = rng.choice([0.77, 0.785, 0.815, 0.83])
+        a, b = (len(set(zip(*[w[i:] for i in range(5)], strict=False))) for w in (words, words[: int(4 + 362 * at)]))
+        rows += [(k, " ".join(words)), (1000 + k, " ".join(words[: int(4 + 362 * at)]))]
+        want |= {k} if b >= 0.8 * a else {k, 1000 + k}
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert {r.doc_id for r in near_dedup.drop_near(df).collect()} == want
+
+
 # --- the pipeline
 
 
