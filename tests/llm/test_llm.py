@@ -316,6 +316,17 @@ def test_leaks_are_found(spark, small, odd, none):
     assert decontaminate.find_leaks(odd, bench.limit(0)).count() == 0
 
 
+def test_vectors_cover_all_documents(spark):
+    """More short documents than any sample held before: each term of each one has its direction."""
+    n = 20_400
+    docs = spark.range(n).selectExpr("id as doc_id", "concat('w', id, ' common word') as text")
+    idf = decontaminate.term_weights(docs)
+    latent = decontaminate.singular_vectors(docs, idf, rank=8)
+    h, _ = decontaminate.words([f"w{i}" for i in range(n)])
+    at = decontaminate._ids(h, len(latent))
+    assert (np.abs(latent[at[idf[at] > 0]]).max(1) > 0).all()
+
+
 # --- sharding
 
 
