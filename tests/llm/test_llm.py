@@ -316,6 +316,23 @@ def test_leaks_are_found(spark, small, odd, none):
     assert decontaminate.find_leaks(odd, bench.limit(0)).count() == 0
 
 
+def plain_searcher(items):
+    """Items found by words alone: equal weights, random directions."""
+    idf = np.ones(decontaminate.TERMS, np.float32)
+    latent = np.random.default_rng(0).standard_normal((decontaminate.TERMS, decontaminate.RANK)).astype(np.float32)
+    return decontaminate.Searcher(items, latent, idf, decontaminate.COSINE, decontaminate.LCS, decontaminate.LCS_WITH_ANSWER)
+
+
+def test_long_items_are_found():
+    rng = random.Random(3)
+    words = lambda n: [f"w{rng.randint(0, 5000)}" for _ in range(n)]
+    items = [(k, words(n)) for k, n in enumerate([96, 150, 200, 275, 300, 400, 1500] * 3)]
+    texts = [" ".join(words(120) + w + words(120)) for _, w in items]
+    texts += [" ".join(words(120) + [x if rng.random() < 0.8 else f"x{rng.randint(0, 10**9)}" for x in w] + words(120)) for _, w in items]
+    found = {(t, i) for t, i, *_ in plain_searcher([(k, " ".join(w)) for k, w in items]).search(texts)}
+    assert found == {(j, j % len(items)) for j in range(len(texts))}
+
+
 def test_vectors_cover_all_documents(spark):
     """More short documents than any sample held before: each term of each one has its direction."""
     n = 20_400
