@@ -333,6 +333,33 @@ def test_long_items_are_found():
     assert found == {(j, j % len(items)) for j in range(len(texts))}
 
 
+def test_leaks_in_long_documents_match_brute_force():
+    """Items, whole and with words replaced, deep in other text: as the subsequence says in every stretch of 1.5 item lengths."""
+    rng = random.Random(9)
+    words = lambda n: [f"w{min(rng.randint(0, 3000), rng.randint(0, 3000))}" for _ in range(n)]
+    items = [words(n) for n in (1, 2, 3, 8, 8, 16, 30, 59)]
+    texts = [words(rng.randint(200, 1500)) for _ in range(120)]
+    for j, t in enumerate(texts):
+        keep = rng.choice([1.0, 0.8, 0.7, 0.65])
+        at = rng.randint(0, len(t))
+        t[at:at] = [x if rng.random() < keep else f"x{rng.randint(0, 10**9)}" for x in items[j % 8]]
+    want = set()
+    for j, t in enumerate(texts):
+        for k, w in enumerate(items):
+            span = len(w) if len(w) < 3 else len(w) + len(w) // 2 + 2
+            for a in range(max(1, len(t) - span + 1)):
+                near = t[a : a + span]
+                if len(set(w) & set(near)) < 0.3 * len(set(w)):
+                    continue
+                n = decontaminate.lcs(w, near) / len(w)
+                if n >= (1 if len(w) < 3 else 0.6) or (len(w) > 2 and n >= 0.5 and decontaminate.lcs(w[-5:], near) / len(w[-5:]) >= 0.8):
+                    want.add((j, k))
+                    break
+    got = {(j, k) for j, k, *_ in plain_searcher([(k, " ".join(w)) for k, w in enumerate(items)]).search([" ".join(t) for t in texts])}
+    assert {x for x in want if x[1] < 2} == {x for x in got if x[1] < 2}
+    assert got <= want and len(got) >= 0.98 * len(want)
+
+
 def test_vectors_cover_all_documents(spark):
     """More short documents than any sample held before: each term of each one has its direction."""
     n = 20_400
