@@ -1,8 +1,8 @@
 """Sharding by Karmarkar-Karp differencing: tight byte balance for indivisible groups of documents.
 
 A partial partition is a vector of k shard sums. Differencing repeatedly takes the two partial partitions with the largest
-spread (largest minus smallest sum) and adds them in opposite order. Cells of bounded size are differenced in parallel, then
-their partial partitions are differenced again, level by level, until one is left; each level only moves k sums for each cell.
+spread (largest minus smallest sum) and adds them in opposite order. Of many groups only the heavy ones are differenced one by
+one, together with bundles of the light ones, which are never flat and so make up for the heavy ones; their number is bounded.
 
 Defined edge cases: a null text weighs 16 bytes and has a null CRC; equal texts (nulls too) stay together, so a group larger
 than a fair share makes its shard as large as the group; null ids and repeated rows keep a row each; an empty table gives an
@@ -62,48 +62,33 @@ def difference(sums: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return total, place
 
 
-def _cells(groups: DataFrame, shards: int, n_cells: int) -> DataFrame:
-    """Each group gets a bin of its cell: (t1, t2, weight, cell, bin)."""
+def _place(units: DataFrame, shards: int) -> DataFrame:
+    """Difference a bounded number of units: (unit, weight) -> (unit, shard)."""
 
     def run(t: pd.DataFrame) -> pd.DataFrame:
-        t = t.sort_values(["weight", "__t1", "__t2"], ascending=[False, True, True], kind="stable")
-        w = t["weight"].to_numpy(np.int64)
-        sums = np.zeros((len(w), shards), np.int64)
-        sums[:, 0] = w
+        t = t.sort_values(["weight", "unit"], ascending=[False, True], kind="stable")
+        sums = np.zeros((len(t), shards), np.int64)
+        sums[:, 0] = t["weight"].to_numpy(np.int64)
         _, place = difference(sums)
-        return t.assign(bin=place[:, 0].astype(np.int32))
+        return pd.DataFrame({"unit": t["unit"], "shard": place[:, 0].astype(np.int32)})
 
-    spread = groups.withColumn("cell", F.pmod(F.xxhash64(F.lit(5), "__t1", "__t2"), F.lit(n_cells)).cast("int"))
-    return spread.groupBy("cell").applyInPandas(run, "__t1 long, __t2 long, weight long, cell int, bin int")
+    return units.withColumn("cell", F.lit(0)).groupBy("cell").applyInPandas(run, "unit string, shard int")
 
 
-def _merge(cells: DataFrame, shards: int, width: int) -> DataFrame:
-    """Combine ``width`` cells each: (cell, bin, weight) -> (cell, bin, parent, up): where each bin goes."""
+def assign_groups(groups: DataFrame, shards: int, cell_rows: int = 4000) -> DataFrame:
+    """(t1, t2, weight) of distinct groups -> (t1, t2, shard).
 
-    def run(t: pd.DataFrame) -> pd.DataFrame:
-        ids, at = np.unique(t["cell"].to_numpy(), return_inverse=True)
-        sums = np.zeros((len(ids), shards), np.int64)
-        sums[at, t["bin"].to_numpy()] = t["weight"].to_numpy()
-        _, place = difference(sums)
-        rows = np.repeat(ids, shards)
-        return pd.DataFrame({"cell": rows, "bin": np.tile(np.arange(shards), len(ids)), "parent": rows // width, "up": place.ravel()})
-
-    return cells.withColumn("parent", (F.col("cell") / width).cast("int")).groupBy("parent").applyInPandas(run, "cell int, bin int, parent int, up int")
-
-
-def assign_groups(groups: DataFrame, shards: int, cell_rows: int = 4000, width: int = 64) -> DataFrame:
-    """(t1, t2, weight) of distinct groups -> (t1, t2, shard) by levels of differencing."""
-    n = groups.count()
-    n_cells = max(1, -(-n // cell_rows))
-    placed = cut(_cells(groups, shards, n_cells), "cells")
-    now = placed.select("__t1", "__t2", "cell", "bin")
-    sums = placed.groupBy("cell", "bin").agg(F.sum("weight").alias("weight"))
-    while n_cells > 1:
-        step = cut(_merge(sums, shards, width), "merge")  # shards rows for each cell
-        sums = sums.join(step, ["cell", "bin"]).groupBy(F.col("parent").alias("cell"), F.col("up").alias("bin")).agg(F.sum("weight").alias("weight"))
-        now = now.join(step, ["cell", "bin"]).select("__t1", "__t2", F.col("parent").alias("cell"), F.col("up").alias("bin"))
-        n_cells = -(-n_cells // width)
-    return now.select("__t1", "__t2", F.col("bin").alias("shard"))
+    Up to ``cell_rows`` groups are differenced as they are. Of more, each group over 1 / ``cell_rows`` of all bytes stays a unit by
+    itself (there are fewer than ``cell_rows``), the others are dealt by hash into ``cell_rows`` bundles.
+    """
+    n, total = groups.agg(F.count(F.lit(1)), F.sum("weight")).first()
+    alone = F.concat_ws(":", "__t1", "__t2")
+    if n > cell_rows:
+        bundle = F.pmod(F.xxhash64(F.lit(5), "__t1", "__t2"), F.lit(cell_rows)).cast("string")
+        alone = F.when(F.col("weight") > F.lit(total // cell_rows), alone).otherwise(bundle)
+    named = groups.select("__t1", "__t2", "weight", alone.alias("unit"))
+    placed = cut(_place(named.groupBy("unit").agg(F.sum("weight").alias("weight")), shards), "units")
+    return named.join(F.broadcast(placed), "unit").select("__t1", "__t2", "shard")  # at most 2 * cell_rows units
 
 
 def with_slots(rows: DataFrame, shards: int, order: list[str], n: int, part_rows: int = 20_000) -> DataFrame:

@@ -7,6 +7,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -404,6 +405,18 @@ def test_shards(spark, odd, none, small):
     assert set(sharding.shard_pipeline(odd, 4).columns) >= {"doc_id", "text", "slot"}
 
 
+def test_heavy_groups_are_made_up_for(spark):
+    """One group of 2 % of the bytes under a fair share of 2.5 %, and a few more, among more groups than a cell holds."""
+    rng = np.random.default_rng(7)
+    w = rng.integers(100, 5000, 20_000)
+    w[:4] = (w.sum() * np.array([0.02, 0.01, 0.005, 0.001])).astype(int)
+    df = spark.createDataFrame(pd.DataFrame({"__t1": np.arange(len(w)), "__t2": np.arange(len(w)) * 7, "weight": w}))
+    got = sharding.assign_groups(df, 40).toPandas()
+    assert len(got) == len(w)
+    size = np.bincount(got["shard"], w[got["__t1"]], 40)
+    assert size.max() / size.mean() < 1.001 and size.min() / size.mean() > 0.999
+
+
 # --- near dedup
 
 
