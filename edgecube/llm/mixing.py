@@ -1,9 +1,8 @@
 """Mixing sources to target weights with soft membership.
 
 A classifier fitted on the labelled table gives each document posteriors over domains. Document rates r >= 0 are fitted so
-that the expected tokens of each domain, the sum of r * tokens * posterior, match targets: least squares by projected gradient,
-weighted by each domain's size so that the step suits all domains, starting from rate 1. A rate depends on the posteriors only,
-so documents with equal (rounded) posteriors are summed first and the gradient runs over those sums, distributed.
+that the expected tokens of each domain, the sum of r * tokens * posterior, match targets: least squares by a projected gradient
+scaled by the gram of the posteriors, starting from rate 1, until the targets are met. A rate depends on the posteriors only, so documents with equal (rounded) posteriors are summed first and the gradient runs over those sums, distributed.
 
 Defined edge cases: null and empty texts have 0 tokens, the prior as posterior and a rate like others; documents without a
 label are scored like the rest; labels that are null are not learned from; with no labels every document has one domain and
@@ -12,6 +11,7 @@ rate as the targets ask; null ids and repeated rows keep a row each; extra colum
 
 from __future__ import annotations
 
+import warnings
 from collections.abc import Iterator
 
 import numpy as np
@@ -155,31 +155,55 @@ def score(docs: DataFrame, model: SoftClassifier, id_col: str = "doc_id", text:
     return rows.mapInPandas(run, shape).withColumnRenamed("__id", id_col)
 
 
-def fit_rates(scored: DataFrame, targets: list[float], rounds: int = 30, tolerance: float = 1e-3) -> tuple[DataFrame, list[float], list[float]]:
+def fit_rates(scored: DataFrame, targets: list[float], rounds: int = 200, tolerance: float = 1e-3) -> tuple[DataFrame, list[float], list[float]]:
     """Rates by posteriors: (p_0.., rate), with the domain tokens reached and wanted.
 
-    ``targets``: wanted tokens of each domain. Each round is one distributed sum of k numbers.
+    ``targets``: wanted tokens of each domain. The rates r >= 0 nearest to 1, in least squares by tokens, under which the domains
+    meet their targets: r = max(0, 1 - sum of push_j p_j), by a projected gradient on the k pushes scaled by the gram of the groups
+    whose rate is above zero (Newton's step, halved while it does not pay). Each round is one distributed sum of k * k + k + 1
+    numbers. Ends when all domains are within ``tolerance`` of all wanted tokens, or when no step helps; then no rates reach the
+    targets, the ones returned are the nearest, and a warning says what they reach.
     """
     k = len(targets)
     ps = [f"p_{j}" for j in range(k)]
-    now = cut(scored.groupBy(*ps).agg(F.sum("n_tokens").cast("double").alias("n")), "posteriors").withColumn("rate", F.lit(1.0))
-    grid = [F.sum(F.col("n") * F.col(ps[i]) * F.col(ps[j])) for i in range(k) for j in range(k)]
-    got = now.agg(*[F.sum(F.col("n") * F.col(p)) for p in ps], *grid).first()
-    totals = np.array([x or 0.0 for x in got[:k]])
-    gram = np.array([x or 0.0 for x in got[k:]]).reshape(k, k)
-    scale = 1 / np.maximum(totals, 1.0)
-    step = 1 / max(np.linalg.eigvalsh(np.sqrt(scale)[:, None] * gram * np.sqrt(scale)[None, :])[-1], 1e-12)
-    wanted, reached = np.array(targets, float), totals
-    for i in range(1, rounds + 1):
-        push = step * scale * (reached - wanted)
-        if np.abs(reached - wanted).max() <= tolerance * max(wanted.sum(), 1.0):
+    now = cut(scored.groupBy(*ps).agg(F.sum("n_tokens").cast("double").alias("n")), "posteriors")
+    wanted = np.array(targets, float)
+
+    def rate(push: np.ndarray) -> Column:
+        return F.greatest(F.lit(0.0), F.lit(1.0) - sum((F.col(p) * F.lit(float(v)) for p, v in zip(ps, push, strict=True)), F.lit(0.0)))
+
+    def sums(push: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
+        r, live = rate(push), (rate(push) > 0).cast("double")
+        grid = [F.sum(F.col("n") * live * F.col(ps[i]) * F.col(ps[j])) for i in range(k) for j in range(k)]
+        got = [x or 0.0 for x in now.agg(*[F.sum(F.col("n") * r * F.col(p)) for p in ps], *grid, F.sum(F.col("n") * r * r / 2)).first()]
+        return np.array(got[:k]), np.array(got[k:-1]).reshape(k, k), got[-1]
+
+    push = np.zeros(k)
+    reached, gram, half = sums(push)
+    soft = np.diag(np.maximum(reached, 1.0)) * 1e-7  # keeps the pushes finite where targets cannot be reached
+    goal = half
+    close = lambda x: np.abs(x - wanted).max() <= tolerance * max(wanted.sum(), 1.0)
+    done = 0
+    while done < rounds and not close(reached):
+        slope = wanted - reached + soft @ push
+        step = -np.linalg.solve(gram + soft, slope)
+        size = 1.0
+        while done < rounds:
+            done += 1
+            there = push + size * step
+            got = sums(there)
+            value = got[2] + there @ wanted + there @ soft @ there / 2
+            if value <= goal + 1e-4 * size * (slope @ step):
+                break
+            size /= 2
+            if size < 1e-6:
+                break
+        if size < 1e-6 or not value < goal:
             break
-        move = sum((F.col(p) * F.lit(float(v)) for p, v in zip(ps, push, strict=True)), F.lit(0.0))
-        now = now.withColumn("rate", F.greatest(F.lit(0.0), F.col("rate") - move))
-        if i % 5 == 0:
-            now = cut(now, "rates")
-        reached = np.array([x or 0.0 for x in now.agg(*[F.sum(F.col("n") * F.col("rate") * F.col(p)) for p in ps]).first()])
-    return cut(now.select(*ps, "rate"), "rates"), reached.tolist(), wanted.tolist()
+        push, reached, gram, goal = there, got[0], got[1], value
+    if not close(reached):
+        warnings.warn(f"rates do not meet their targets: tokens reached {reached.tolist()}, wanted {wanted.tolist()}", stacklevel=2)
+    return cut(now.select(*ps, rate(push).alias("rate")), "rates"), reached.tolist(), wanted.tolist()
 
 
 def mix(

@@ -286,6 +286,22 @@ def test_rates_reach_targets(spark):
     assert rates.where("rate < 0").count() == 0
 
 
+def test_rates_of_blurred_posteriors_reach_targets(spark):
+    """Domains that overlap need more than a few plain steps; targets out of reach are said to be."""
+    rng = np.random.default_rng(2)
+    p = np.round(rng.dirichlet([8, 8, 8], 300), 3)
+    n = rng.integers(10, 500, 300)
+    df = spark.createDataFrame([(int(m), *map(float, x)) for m, x in zip(n, p, strict=True)], "n_tokens bigint, p_0 double, p_1 double, p_2 double")
+    total = n @ p
+    r = np.clip(1 + (p - p.mean(0)) @ [9.0, -6.0, -3.0], 0, None)  # some rates at zero: known to be in reach
+    want = ((n * r) @ p).tolist()
+    rates, reached, _ = mixing.fit_rates(df, want)
+    assert np.abs(np.array(reached) - want).max() <= 1e-3 * sum(want)
+    assert rates.where("rate < 0").count() == 0
+    with pytest.warns(UserWarning, match="do not meet"):
+        mixing.fit_rates(df, [0.0, float(total.sum()), 0.0])
+
+
 def test_mixing_on_odd_rows(spark, odd, none):
     labels = spark.createDataFrame([(8, 1, 0), (9, 0, 1), (5, 1, None), (None, 1, 0)], "doc_id bigint, quality int, toxic int")
     got = mixing.mix(odd, labels, mixing.label_domain(), {"toxic": 0.0})
