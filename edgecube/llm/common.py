@@ -5,10 +5,11 @@ from __future__ import annotations
 import pickle
 import tempfile
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 from typing import Any
 
-from pyspark import cloudpickle
+from pyspark import Broadcast, cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -74,6 +75,30 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def packed(docs: DataFrame, *derived: Column) -> DataFrame:
+    """All columns of ``docs`` as one struct ``__doc``, beside derived ones: no name among them can clash. ``select("__doc.*")`` undoes it."""
+    return docs.select(F.struct("*").alias("__doc"), *derived)
+
+
+_scopes: list[list[Broadcast]] = []
+
+
+@contextmanager
+def broadcasts_end() -> Iterator[None]:
+    """Destroys what is broadcast inside at the end; only around code whose results are written before that."""
+    _scopes.append([])
+    try:
+        yield
+    finally:
+        for held in _scopes.pop():
+            held.destroy()
+
+
+def send(spark: SparkSession, value: Any) -> Broadcast:
+    held = spark.sparkContext.broadcast(value)
+    if _scopes:
+        _scopes[-1].append(held)
+    return held
 
 
 def share(spark: SparkSession, value: Any) -> Callable[[], Any]:
@@ -81,5 +106,5 @@ def share(spark: SparkSession, value: Any) -> Callable[[], Any]:
 
     Only for models and tables of a bounded size.
     """
-    held = spark.sparkContext.broadcast(cloudpickle.dumps(value))
+    held = send(spark, cloudpickle.dumps(value))
     return lambda: pickle.loads(held.value)

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bytescan import Scanner, blocks
-from .common import cut, load, row_key, share
+from .common import broadcasts_end, cut, load, packed, row_key, share
 from .language_id import Table
 
 #: Fixed bound of the labelled sample.
@@ -133,7 +133,8 @@ def fit_classifier(docs: DataFrame, labels: DataFrame, domain: Column, rows: int
     """Fit on at most ``rows`` labelled documents, chosen by hash of the id. ``domain`` is over the labels' columns."""
     some = labels.select(F.col(id_col).alias("__i"), domain.alias("__d")).where("__d is not null and __i is not null")
     some = some.withColumn("__h", F.xxhash64(F.lit(37), "__i")).orderBy("__h", "__i", "__d").limit(rows)
-    got = docs.where(F.col(text).isNotNull()).join(F.broadcast(some), docs[id_col] == F.col("__i")).select("__h", "__d", F.col(text).alias("t"))
+    held = docs.where(F.col(text).isNotNull()).select(F.col(id_col).alias("__i"), F.col(text).alias("t"))
+    got = held.join(F.broadcast(some), "__i").select("__h", "__d", "t")
     sample = sorted((r["__h"], r["__d"], r["t"]) for r in got.toLocalIterator())
     return SoftClassifier([s[2] for s in sample], [s[1] for s in sample])
 
@@ -243,10 +244,11 @@ def mix(
 
 def drop_by_rate(docs: DataFrame, labels: DataFrame, domain: Column, unwanted: tuple[str, ...] = ("toxic",), least: float = 0.5) -> DataFrame:
     """Documents at rates that bring the unwanted domains to their floor; those whose rate falls under ``least`` go."""
-    keyed = docs.select("*", F.concat_ws(":", *row_key(F.col("doc_id"), F.col("text"))).alias("__row"))
-    rates = mix(keyed, labels, domain, dict.fromkeys(unwanted, 0.0), keep_others=True, row_col="__row")
-    gone = rates.where(F.col("rate") < least).select("__row").distinct()
-    return keyed.join(cut(gone, "gone"), "__row", "left_anti").select(*docs.columns)
+    row = F.concat_ws(":", *row_key(F.col("doc_id"), F.col("text"))).alias("__row")
+    with broadcasts_end():
+        rates = mix(docs.select("doc_id", "text", row), labels, domain, dict.fromkeys(unwanted, 0.0), keep_others=True, row_col="__row")
+        gone = cut(rates.where(F.col("rate") < least).select("__row").distinct(), "gone")
+    return packed(docs, row).join(gone, "__row", "left_anti").select("__doc.*")
 
 
 def label_domain() -> Column:

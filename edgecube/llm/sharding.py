@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import cut, load, text_key
+from .common import cut, load, packed, text_key
 
 
 def difference(sums: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -119,14 +119,21 @@ def shard_documents(docs: DataFrame, shards: int = 40, id_col: str = "doc_id", t
 
 
 def shard_pipeline(docs: DataFrame, shards: int = 40) -> DataFrame:
-    """The last stage of a pipeline: the documents' columns with shard and slot."""
-    keep = [c for c in docs.columns if c not in ("shard", "slot", "size", "text_crc32", "__t1", "__t2")]
-    keyed = docs.select(*keep, *text_key(F.col("text"), "__d"), F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("__w"))
-    groups = cut(keyed.groupBy(F.col("__d1").alias("__t1"), F.col("__d2").alias("__t2")).agg(F.sum(F.col("__w") + 16).alias("weight")), "groups")
-    shard = assign_groups(groups, shards).select(F.col("__t1").alias("__d1"), F.col("__t2").alias("__d2"), "shard")
-    rows = keyed.join(shard, ["__d1", "__d2"])
-    placed = rows.select(*keep, (F.col("__w") + 16).alias("size"), "shard")  # texts are not written once more
-    return with_slots(placed, shards, ["doc_id", "size"], docs.count())
+    """The last stage of a pipeline: all columns of the documents, and size, shard and slot.
+
+    A column of the documents that already has one of these names stays as ``<name>_before`` (repeated until that is free).
+    """
+    taken, names = {c.lower() for c in docs.columns}, []
+    for c in docs.columns:
+        own = c
+        while own.lower() in ("size", "shard", "slot") or (own != c and own.lower() in taken):
+            own += "_before"
+        names.append(own)
+    docs = docs.toDF(*names)
+    keyed = packed(docs, F.col("doc_id").alias("__id"), *text_key(F.col("text")), (F.coalesce(F.octet_length("text"), F.lit(0)) + 16).cast("long").alias("size"))
+    groups = cut(keyed.groupBy("__t1", "__t2").agg(F.sum("size").alias("weight")), "groups")
+    placed = keyed.join(assign_groups(groups, shards), ["__t1", "__t2"]).drop("__t1", "__t2")  # texts are not written once more
+    return with_slots(placed, shards, ["__id", "size"], docs.count()).select("__doc.*", "size", "shard", "slot")
 
 
 def op5_sharding(spark: SparkSession, sf_dir: str, shards: int = 40) -> DataFrame:

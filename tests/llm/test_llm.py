@@ -496,3 +496,32 @@ def test_pipeline(spark):
     clean = [i for i, t in labels.items() if t == 0]
     assert sum(i in set(ids) for i in clean) > 0.75 * len(clean)
     assert len({r.text for r in out}) == len(out)
+
+
+HIDDEN = ["__doc", "__row", "__i", "__id", "__k1", "__t1", "__t2", "__d1", "__w", "__part", "__rank", "__root", "shard_before", "slot"]
+
+
+def test_stages_keep_clashing_columns(spark, odd, none):
+    """Odd and empty tables whose extra columns have the names used inside, through all five stages."""
+    from edgecube.llm.mixing import toxic_domain
+
+    benchmark = spark.createDataFrame([(1, "one two three four five six seven eight")], "item_id bigint, text string")
+    labels = spark.createDataFrame([(i, i % 2, i % 3 % 2) for i in range(15)], "doc_id bigint, quality int, toxic int")
+    for docs in (odd, none):
+        docs = docs.select("*", *[F.concat(F.lit(f"{c}="), F.coalesce(F.col("text"), F.lit("null"))).alias(c) for c in HIDDEN])
+        before = {(r.doc_id, r.text, r["__row"], r["slot"]) for r in docs.collect()}
+        kept = [
+            near_dedup.drop_near(docs),
+            decontaminate.drop_leaks(docs, benchmark),
+            mixing.drop_by_rate(docs, labels, toxic_domain()),
+            language_id.keep_known(docs, language_id.train(docs)),
+        ]
+        for out in kept:
+            assert out.columns == docs.columns
+            assert {(r.doc_id, r.text, r["__row"], r["slot"]) for r in out.collect()} <= before
+        assert kept[1].count() == docs.count()  # no leak among them
+        out = sharding.shard_pipeline(docs, 4)
+        rows = out.collect()
+        assert len(rows) == docs.count()
+        assert {(r.doc_id, r.text, r["__row"], r["slot_before"]) for r in rows} == before
+        assert out.columns[-3:] == ["size", "shard", "slot"] and "shard_before_before" in out.columns
