@@ -60,7 +60,7 @@ class Agg:
             case "ratio":
                 return [F.sum(x.cast("bigint")).alias(c[0]), F.count(x).alias(c[1])]
             case "sources":
-                return [F.bit_or(F.expr(f"shiftleft(CAST(1 AS BIGINT), CAST({self.of} AS INT))")).alias(c[0])]
+                return [F.bit_or(F.expr(f"CASE WHEN {self.of} IS NULL THEN NULL WHEN {self.of} BETWEEN 0 AND 63 THEN shiftleft(CAST(1 AS BIGINT), CAST({self.of} AS INT)) ELSE raise_error('a source set holds nodes 0 to 63') END")).alias(c[0])]
             case "blob":
                 return [F.min_by(x, F.expr(self.options["order"])).alias(c[0])]
             case "kll":

@@ -34,8 +34,8 @@ def global_topk(cells: DataFrame, node: str, item: str, value: str, k: int, grou
     first = c.withColumn("__r", F.row_number().over(local)).where(F.col("__r") <= k).drop("__r")
     tau1 = _kth(first.groupBy("__g", "__item").agg(F.sum("__v").alias("t")), g, "__item", "t", k).withColumnRenamed("tau", "tau1")
     # bounds are one row for each window; a join with them is broadcast while there are few
-    sent = c.join(tau1, "__g").withColumn("__r", F.row_number().over(local))
-    second = sent.where((F.col("__v") * n >= F.col("tau1")) | (F.col("__r") <= k))
+    over = F.col("__v") * n >= F.col("tau1")
+    second = c.join(tau1, "__g").where(over).unionByName(first.join(tau1, "__g").where(~over))  # round one's rows are known, not ranked again
     known = second.groupBy("__g", "tau1", "__item").agg(F.sum("__v").alias("t"), F.count(F.lit(1)).alias("m"))
     tau2 = _kth(known, g, "__item", "t", k).withColumnRenamed("tau", "tau2")
     alive = known.join(tau2, "__g").where(F.col("t") + (F.lit(n) - F.col("m")) * F.col("tau1") / n >= F.col("tau2")).select("__g", "__item")
@@ -46,7 +46,7 @@ def global_topk(cells: DataFrame, node: str, item: str, value: str, k: int, grou
     rank = F.row_number().over(Window.partitionBy("__g").orderBy(F.desc("total"), "__item"))
     result = total.withColumn("rank", rank).where(F.col("rank") <= k).select(*group, F.col("__item").alias(item), "total", "rank")
     counts = [first.agg(F.count(F.lit(1)).alias("rows_sent")).select(F.lit(1).alias("round"), "rows_sent")]
-    counts.append(second.where(F.col("__v") * n >= F.col("tau1")).agg(F.count(F.lit(1)).alias("rows_sent")).select(F.lit(2).alias("round"), "rows_sent"))
+    counts.append(second.where(over).agg(F.count(F.lit(1)).alias("rows_sent")).select(F.lit(2).alias("round"), "rows_sent"))
     counts.append(third.agg(F.count(F.lit(1)).alias("rows_sent")).select(F.lit(3).alias("round"), "rows_sent"))
     stats = counts[0].unionByName(counts[1]).unionByName(counts[2])
     return result, stats

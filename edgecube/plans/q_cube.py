@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import functions as F
@@ -14,6 +13,7 @@ from edgecube.operators import backfill as bf
 from edgecube.operators import subscribers as sub
 from edgecube.operators.cube import Cube, CubeSpec, Dim, tree_aggregate
 from edgecube.operators.library import adhoc, adhoc_rescan, store_frames
+from edgecube.sources.scratch import scratch_dir
 from edgecube.sources.tables import DAY, HOUR, SQL, frames, requests
 
 from .book import query
@@ -35,8 +35,7 @@ def cube(spark, d):
 
 
 def shared(spark, tag):
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="edgecube-")
-    return f"{base.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
+    return f"{scratch_dir(spark)}/{tag}-{uuid.uuid4().hex}"
 
 
 @query("c_insert", f"{R} {CELLS_SQL}")

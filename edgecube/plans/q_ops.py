@@ -40,9 +40,9 @@ def op_text(spark, d):
     return lib.read_files(spark, path, "text")
 
 
-@query("op_parse_csv", "SELECT o_orderkey AS a, o_custkey AS b FROM orders WHERE o_orderkey % 7 = 0")
+@query("op_parse_csv", "SELECT o_orderkey AS a, o_custkey AS b FROM orders")
 def op_parse_csv(spark, d):
-    lines = table(spark, d, "orders").where("o_orderkey % 7 = 0").select(F.concat_ws(",", "o_orderkey", "o_custkey").alias("line"))
+    lines = table(spark, d, "orders").select(F.concat_ws(",", "o_orderkey", "o_custkey").alias("line"))
     return lib.parse_csv(lines, "line", "a bigint, b bigint").select("a", "b")
 
 
@@ -95,9 +95,9 @@ def op_range_join(spark, d):
     return r.join(F.broadcast(p), (r.us >= p.a) & (r.us < p.b)).groupBy("phase").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("op_semi_anti", "SELECT c_custkey, c_custkey IN (SELECT user_id FROM events) AS seen FROM customer WHERE c_custkey <= 100")
+@query("op_semi_anti", "SELECT c_custkey, c_custkey IN (SELECT user_id FROM events) AS seen FROM customer")
 def op_semi_anti(spark, d):
-    c, e = table(spark, d, "customer").where("c_custkey <= 100").select("c_custkey"), table(spark, d, "events")
+    c, e = table(spark, d, "customer").select("c_custkey"), table(spark, d, "events")
     on = c.c_custkey == e.user_id
     return c.join(e, on, "left_semi").withColumn("seen", F.lit(True)).unionByName(c.join(e, on, "left_anti").withColumn("seen", F.lit(False)))
 

@@ -215,7 +215,7 @@ def w25_mixed_steps(spark, d):
 @query("z_backhaul", f"{R} SELECT url, status, count(*) AS n FROM requests GROUP BY ALL")
 def z_backhaul(spark, d):
     """Every row goes to the union, which aggregates: the answer is the same, the bytes are those of all rows."""
-    shipped = requests(spark, d).repartition(F.lit(1) * 0 + F.col("pop"))
+    shipped = requests(spark, d).repartition("pop")
     return shipped.groupBy("url", "status").agg(F.count(F.lit(1)).alias("n"))
 
 

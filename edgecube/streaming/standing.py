@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -13,6 +12,7 @@ from pyspark.sql.streaming import StreamingQueryListener
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from edgecube.operators.cube import Cube, CubeSpec
+from edgecube.sources.scratch import scratch_dir
 
 
 def event_stream(spark: SparkSession, sf_dir: str, name: str = "events") -> DataFrame:
@@ -25,7 +25,7 @@ def run_once(df: DataFrame, mode: str = "append", per_batch: Callable | None = N
     """Run a streaming plan over all that is there, and return what it wrote."""
     spark = df.sparkSession
     name = f"edgecube_{uuid.uuid4().hex}"
-    base = (spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="edgecube-")).rstrip("/")
+    base = scratch_dir(spark)
     writer = df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{base}/{name}")
     if per_batch is not None:
         writer.foreachBatch(per_batch).start().awaitTermination()
