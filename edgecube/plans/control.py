@@ -54,7 +54,8 @@ def fold_node(sizes: dict[tuple[int, int], int], caps: list[int], steps: list[in
     tell; 'queue' uses the growth of the queue; 'backpressure' halves when the queue passes ``limit``. ``fixed`` holds one rung.
     """
     out, rung, queue, ratio, calm = [], 0, 0, 1.0, 0
-    open_: deque[list] = deque()
+    open_: deque[tuple[int, int]] = deque()  # markers: (tick, bytes offered up to it)
+    offered = gone = 0
     acked_age = 0.0
     for t, cap in enumerate(caps):
         if fixed is not None:
@@ -68,12 +69,12 @@ def fold_node(sizes: dict[tuple[int, int], int], caps: list[int], steps: list[in
         before = queue
         queue += sent
         latency = queue / cap if cap else (0.0 if not queue else None)
-        open_.append([t, queue])
+        offered += sent
+        open_.append((t, offered))
         drained = min(queue, cap)
         queue -= drained
-        for m in open_:
-            m[1] -= drained
-        while open_ and open_[0][1] <= 0:
+        gone += drained
+        while open_ and open_[0][1] <= gone:
             acked_age = float(t + 1 - open_.popleft()[0])
         if mode == "instant":
             ratio = 0.0 if latency is None else (1e6 if latency == 0 else min(1e6, 1.0 / latency))

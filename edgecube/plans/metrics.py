@@ -36,11 +36,11 @@ def rel_error(exact: DataFrame, degraded: DataFrame, period: str, key: str, valu
     return out.withColumn("rel_error", F.col("max_error") / F.col("total"))
 
 
-def latency_percentiles(loop: DataFrame, window: int) -> DataFrame:
-    """(window, median, p95, worst) of the latency, over windows of ticks."""
+def latency_percentiles(loop: DataFrame, window: int, *more: Column) -> DataFrame:
+    """(window, median, p95, worst) of the latency, over windows of ticks, and what else is asked for."""
     w = (F.floor(F.col("tick") / window) * window).cast("bigint").alias("window")
     p = lambda q: F.expr(f"percentile_disc({q}) WITHIN GROUP (ORDER BY latency)")
-    return loop.groupBy(w).agg(p(0.5).alias("median"), p(0.95).alias("p95"), F.max("latency").alias("worst"))
+    return loop.groupBy(w).agg(p(0.5).alias("median"), p(0.95).alias("p95"), F.max("latency").alias("worst"), *more)
 
 
 def recovery_time(loop: DataFrame, end_tick: int, bound: float) -> DataFrame:
@@ -50,6 +50,14 @@ def recovery_time(loop: DataFrame, end_tick: int, bound: float) -> DataFrame:
     return last.select((F.coalesce(F.col("last") - end_tick + 1, F.lit(0))).cast("bigint").alias("ticks"))
 
 
+def recovery_by_quantile(loop: DataFrame, end_tick: int, bound: float) -> DataFrame:
+    """(median_ticks, p95_ticks, worst_ticks): ticks from the end of shaping until each of them stays under the bound."""
+    q = lambda p: F.expr(f"percentile_disc({p}) WITHIN GROUP (ORDER BY latency)")
+    by = loop.where(F.col("tick") >= end_tick).groupBy("tick").agg(q(0.5).alias("median"), q(0.95).alias("p95"), F.max("latency").alias("worst"))
+    last = [F.coalesce(F.max(F.when(F.col(c) > bound, F.col("tick"))) - end_tick + 1, F.lit(0)).cast("bigint").alias(f"{c}_ticks") for c in ("median", "p95", "worst")]
+    return by.agg(*last)
+
+
 def rate_series(loop: DataFrame) -> DataFrame:
     """(tick, received): bytes that arrive, over time."""
     return loop.groupBy("tick").agg(F.sum("drained").alias("received"))

@@ -6,11 +6,11 @@ from pyspark.sql import functions as F
 
 from edgecube.functions.states import wire_bytes
 from edgecube.operators.degrade import Levels
-from edgecube.sources.tables import HOUR, SQL, requests, terms
+from edgecube.sources.tables import HOUR, SQL, frames, requests, terms
 
 from . import control, metrics
 from .book import query
-from .policy import CAP_POLICIES, Ladder, Rung, interleaved, priority
+from .policy import CAP_POLICIES, Ladder, Rung, interleaved, priority, single
 
 R = "WITH RECURSIVE " + SQL["requests"]
 TICK, TICKS = 6 * HOUR, 120
@@ -180,12 +180,12 @@ def k_downstream(spark, d):
 
 
 
-def _emit_sql(last: str) -> str:
-    parts = [f"SELECT c.node, c.tick, c.url, c.status, c.n, {r.step} AS step, {r.num} AS num, {r.den} AS den FROM ({_cells_at(r)}) c JOIN fold f ON f.node = c.node AND f.tick = c.tick + {r.step - 1} AND f.rung = {i}" for i, r in enumerate(CAP_POLICIES["sample"].rungs)]
-    return loop_sql(CAP_POLICIES["sample"], CAPS, "SELECT * FROM (" + " UNION ALL ".join(parts) + ")") if last == "emit" else ""
+def _sent_cells(name: str) -> str:
+    """SQL of the cells that a policy's loop sends, tagged with their fidelity."""
+    return " UNION ALL ".join(f"SELECT c.node, c.tick, c.url, c.status, c.n, {r.step} AS step, {r.num} AS num, {r.den} AS den FROM ({_cells_at(r)}) c JOIN fold f ON f.node = c.node AND f.tick = c.tick + {r.step - 1} AND f.rung = {i}" for i, r in enumerate(CAP_POLICIES[name].rungs))
 
 
-@query("k_emit", _emit_sql("emit"))
+@query("k_emit", loop_sql(CAP_POLICIES["sample"], CAPS, f"SELECT * FROM ({_sent_cells('sample')})"))
 def k_emit(spark, d):
     """Cells as sent, tagged with their fidelity."""
     cells, ladder, loop = run(spark, d, "sample")
@@ -251,57 +251,145 @@ def p_interleaved(spark, d):
 
 
 #: The image experiment: frames of 26 kB at 25 a second; a tick is a second; caps in bytes a second (400 and 250 kbit/s).
-FRAME, FPS, IMAGE_TICKS = 26_000, 25, 600
-IMAGE_CAPS = [(0, 750_000), (210, 50_000), (240, 31_250), (360, 750_000)]
+#: The size of a frame is that of the frames table, and all capacities shrink with it.
+FRAME, FPS, CAMERAS, IMAGE_TICKS, SHAPED, FREED = 26_000, 25, 80, 2400, 210, 360
+#: Links are unequal: unshaped, a node has this much.
+OWN_CAP = "700000 + 10000 * ((node * 37) % 80)"
+OFF_CAPS = [(0, OWN_CAP), (SHAPED, "50000"), (FREED, OWN_CAP)]
+ON_CAPS = [(0, OWN_CAP), (SHAPED, "50000"), (240, "31250"), (FREED, OWN_CAP)]
+NULL = Ladder("null", (Rung(),), (1.0,))
+FRAMES = SQL["frames"] + f", f AS (SELECT coalesce(max(4 * len(payload) + 4), {FRAME})::BIGINT AS size FROM frames)"
+
+
+def _image_cap(caps) -> str:
+    out = f"({caps[0][1]})"
+    for start, c in caps[1:]:
+        out = f"CASE WHEN tick >= {start} THEN ({c}) ELSE {out} END"
+    return f"CAST({out} AS BIGINT)"
 
 
-def images(spark, nodes, ladder, **options):
+def images(spark, d, ladder, caps, nodes=CAMERAS, **options):
     """The camera loop: every node offers FPS frames a tick, and each rung sends its share of the bytes."""
+    size = frames(spark, d).agg(F.max(4 * F.size("payload") + 4)).first()[0] or FRAME
     n = spark.range(nodes).select(F.col("id").cast("int").alias("node"))
-    rung = F.array(*[F.struct(F.lit(i).alias("rung"), F.lit(int(FRAME * FPS * r)).cast("bigint").alias("bytes")) for i, r in enumerate(ladder.rel)])
-    grid = n.select("node", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(IMAGE_TICKS - 1).cast("bigint"))).alias("tick")).select("node", "tick", F.explode(rung).alias("x"))
-    priced = grid.select("node", "tick", "x.rung", "x.bytes")
-    return control.run_loop(priced, control.link_model(n, IMAGE_TICKS, IMAGE_CAPS), ladder, list(ladder.rel), **options)
+    grid = n.select("node", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(IMAGE_TICKS - 1).cast("bigint"))).alias("tick"))
+    rung = F.array(*[F.struct(F.lit(i).alias("rung"), F.lit(int(size * FPS * r)).cast("bigint").alias("bytes")) for i, r in enumerate(ladder.rel)])
+    priced = grid.select("node", "tick", F.explode(rung).alias("x")).select("node", "tick", "x.rung", "x.bytes")
+    links = grid.select("node", "tick", F.expr(f"{_image_cap(caps)} * {size} div {FRAME}").alias("cap_bytes"))
+    return control.run_loop(priced, links, ladder, list(ladder.rel), **options)
 
 
-def image_sql(rel: tuple, last: str) -> str:
-    n = len(rel)
-    sizes = ", ".join(str(int(FRAME * FPS * r)) for r in rel)
+def image_sql(rel: tuple, caps, last: str, nodes: int = CAMERAS) -> str:
+    """The camera loop as a recursive query; the frame's size travels along with each node."""
+    bytes_at = "[" + ", ".join(f"CAST(floor({FPS} * size * {r}::DOUBLE) AS BIGINT)" for r in rel) + "]"
     rels = ", ".join(f"{r}::DOUBLE" for r in rel)
     fit = " ".join(f"WHEN {r}::DOUBLE <= ([{rels}])[rung + 1] * ratio THEN {i}" for i, r in enumerate(rel))
-    cap = _cap_sql(IMAGE_CAPS).replace("t >=", "tick >=")
-    pick = f"CASE {fit} ELSE {n - 1} END"
-    return f"""WITH RECURSIVE fold(tick, rung, queue, q, cap, ratio) AS (
- SELECT 0, 0, greatest({int(FRAME * FPS * rel[0])} - {IMAGE_CAPS[0][1]}, 0)::BIGINT, {int(FRAME * FPS * rel[0])}::BIGINT, {IMAGE_CAPS[0][1]}, {IMAGE_CAPS[0][1]} * 0.0::DOUBLE + 1.0::DOUBLE / ({int(FRAME * FPS * rel[0])} / {IMAGE_CAPS[0][1]}::DOUBLE)
- UNION ALL SELECT tick, rung, greatest(q - cap, 0), q, cap, CASE WHEN q = 0 THEN 1e6 ELSE least(1e6, 1.0::DOUBLE / (q / CAST(cap AS DOUBLE))) END FROM (
-  SELECT tick, rung, queue + ([{sizes}])[rung + 1] AS q, {cap} AS cap FROM (SELECT tick + 1 AS tick, {pick} AS rung, queue FROM fold WHERE tick + 1 < {IMAGE_TICKS})))
+    state = f"SELECT node, tick, rung, size, q, cap, greatest(q - cap, 0) AS queue, CASE WHEN q = 0 THEN 1e6::DOUBLE ELSE least(1e6::DOUBLE, 1.0::DOUBLE / (q / CAST(cap AS DOUBLE))) END AS ratio"
+    offer = f"SELECT node, tick, rung, size, CAST(queue + {bytes_at}[rung + 1] AS BIGINT) AS q, CAST(({_image_cap(caps)} * size) // {FRAME} AS BIGINT) AS cap"
+    return f"""WITH RECURSIVE {FRAMES}, fold(node, tick, rung, size, q, cap, queue, ratio) AS (
+ {state} FROM ({offer} FROM (SELECT n.node::INT AS node, 0::BIGINT AS tick, 0 AS rung, size, 0::BIGINT AS queue FROM f, (SELECT unnest(range({nodes})) AS node) n))
+ UNION ALL {state} FROM ({offer} FROM (SELECT node, tick + 1 AS tick, CASE {fit} ELSE {len(rel) - 1} END AS rung, size, queue FROM fold WHERE tick + 1 < {IMAGE_TICKS}))),
+ loop AS (SELECT node, tick, rung, queue, q - queue AS drained, q / CAST(cap AS DOUBLE) AS latency FROM fold)
  {last}"""
 
 
-@query("w12_images_off", image_sql((1.0,), "SELECT n.node::INT AS node, tick::BIGINT AS tick, queue, q / CAST(cap AS DOUBLE) AS latency FROM fold, (SELECT unnest(range(80)) AS node) n"))
+SIZE_THEN_RATE, RATE_ONLY = priority(IMAGE, RATE), single(RATE)
+
+
+@query("w12_images_off", image_sql(NULL.rel, OFF_CAPS, "SELECT node, tick, queue, latency FROM loop"))
 def w12_images_off(spark, d):
     """Eighty cameras, no degradation: latency climbs while links are shaped, and falls long after."""
-    return images(spark, 80, Ladder("null", (Rung(),), (1.0,))).select("node", "tick", "queue", "latency")
+    return images(spark, d, NULL, OFF_CAPS).select("node", "tick", "queue", "latency")
 
 
-@query("w12_images_on", image_sql(priority(IMAGE, RATE).rel, "SELECT n.node::INT AS node, tick::BIGINT AS tick, rung, queue, q / CAST(cap AS DOUBLE) AS latency FROM fold, (SELECT unnest(range(80)) AS node) n"))
+@query("w12_images_on", image_sql(SIZE_THEN_RATE.rel, ON_CAPS, "SELECT node, tick, rung, queue, latency FROM loop"))
 def w12_images_on(spark, d):
     """The same with image size, then frame rate: latency stays bounded."""
-    return images(spark, 80, priority(IMAGE, RATE)).select("node", "tick", "rung", "queue", "latency")
+    return images(spark, d, SIZE_THEN_RATE, ON_CAPS).select("node", "tick", "rung", "queue", "latency")
+
+
+WINDOWS = "SELECT (tick // 8) * 8 AS \"window\", quantile_disc(latency, 0.5) AS median, quantile_disc(latency, 0.95) AS p95, max(latency) AS worst, CAST(sum(drained) AS BIGINT) AS received FROM loop GROUP BY 1"
+
+
+def _windows(name, ladder, caps, doc):
+    @query(name, image_sql(ladder.rel, caps, WINDOWS))
+    def windows(spark, d):
+        return metrics.latency_percentiles(images(spark, d, ladder, caps), 8, F.sum("drained").alias("received"))
+
+    windows.__doc__ = f"Latency over the nodes and bytes received, in windows of eight seconds: {doc}."
+    return windows
 
 
-@query("y_fidelity", image_sql(priority(IMAGE, RATE).rel, "SELECT tick::BIGINT AS tick, ([100, 75, 50, 50, 50, 50, 50, 50])[rung + 1] AS image, 25.0 / ([1, 1, 1, 2, 4, 8, 16, 32])[rung + 1] AS fps FROM fold"))
+_windows("w12_latency_off", NULL, OFF_CAPS, "no degradation")
+_windows("w12_latency_rate", RATE_ONLY, ON_CAPS, "frame rate reduced")
+_windows("w12_latency_on", SIZE_THEN_RATE, ON_CAPS, "image size, then frame rate")
+
+
+@query("y_fidelity", image_sql(SIZE_THEN_RATE.rel, ON_CAPS, "SELECT tick, ([100, 75, 50, 50, 50, 50, 50, 50])[rung + 1] AS image, 25.0 / ([1, 1, 1, 2, 4, 8, 16, 32])[rung + 1] AS fps FROM loop", 1))
 def y_fidelity(spark, d):
-    """Image size and frame rate delivered, over time."""
-    loop = images(spark, 1, priority(IMAGE, RATE))
+    """Image size and frame rate delivered by one node, over time."""
+    loop = images(spark, d, SIZE_THEN_RATE, ON_CAPS, 1)
     at = lambda v: F.element_at(F.array(*map(F.lit, v)), F.col("rung") + 1)
     return loop.select("tick", at([100, 75, 50, 50, 50, 50, 50, 50]).alias("image"), (F.lit(25.0) / at([1, 1, 1, 2, 4, 8, 16, 32])).alias("fps"))
 
 
-@query("y_recovery_images", image_sql((1.0,), "SELECT coalesce(max(CASE WHEN q / CAST(cap AS DOUBLE) > 1.0 THEN tick END) - 360 + 1, 0)::BIGINT AS ticks FROM fold WHERE tick >= 360"))
+_LAST = ", ".join(f"coalesce(max(CASE WHEN {c} > 1.0 THEN tick END) - {FREED} + 1, 0)::BIGINT AS {c}_ticks" for c in ("median", "p95", "worst"))
+
+
+@query("y_recovery_images", image_sql(NULL.rel, OFF_CAPS, f"SELECT {_LAST} FROM (SELECT tick, quantile_disc(latency, 0.5) AS median, quantile_disc(latency, 0.95) AS p95, max(latency) AS worst FROM loop WHERE tick >= {FREED} GROUP BY 1)"))
 def y_recovery_images(spark, d):
-    """Ticks to recover without degradation, within the run."""
-    return metrics.recovery_time(images(spark, 4, Ladder("null", (Rung(),), (1.0,))), 360, 1.0)
+    """Ticks to recover without degradation: the median first, the slowest links much later, all within the run."""
+    return metrics.recovery_by_quantile(images(spark, d, NULL, OFF_CAPS), FREED, 1.0)
+
+
+def _each_policy(last) -> str:
+    return " UNION ALL ".join(f"SELECT '{p}' AS policy, * FROM ({loop_sql(ladder, CAPS, last(p, ladder))})" for p, ladder in CAP_POLICIES.items())
+
+
+def _all_policies(spark, d, one):
+    out = None
+    for p in CAP_POLICIES:
+        rows = one(*run(spark, d, p)).select(F.lit(p).alias("policy"), "*")
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+def _series_sql(p, ladder):
+    step = f"([{', '.join(str(r.step) for r in ladder.rungs)}])[rung + 1]"
+    return f"SELECT tick, CAST(sum(sent) AS BIGINT) AS sent, CAST(sum(drained) AS BIGINT) AS received, CAST(sum({step}) AS BIGINT) AS steps, max({step}) AS longest, max(latency) AS worst FROM fold GROUP BY 1"
+
+
+@query("w13_series", _each_policy(_series_sql))
+def w13_series(spark, d):
+    """Five policies side by side under the same links: bytes offered and received, and the time step in use, by tick."""
+
+    def one(cells, ladder, loop):
+        step = F.element_at(F.array(*[F.lit(r.step) for r in ladder.rungs]), F.col("rung") + 1)
+        return loop.groupBy("tick").agg(F.sum("sent").alias("sent"), F.sum("drained").alias("received"), F.sum(step).alias("steps"), F.max(step).alias("longest"), F.max("latency").alias("worst"))
+
+    return _all_policies(spark, d, one)
+
+
+#: Errors are taken over spans in which all steps end.
+SPAN = 10
+
+
+def _error_sql(p, ladder):
+    by = lambda rows, v: f"SELECT (tick // {SPAN}) * {SPAN} AS period, url, CAST(sum(n) AS BIGINT) AS {v} FROM {rows} WHERE tick BETWEEN 0 AND {TICKS - 1} GROUP BY ALL"
+    return f"""SELECT period, max(err) AS max_error, CAST(sum(e) AS BIGINT) AS total, max(err) / CAST(sum(e) AS DOUBLE) AS rel_error FROM (
+ SELECT period, coalesce(e, 0) AS e, abs(coalesce(e, 0) - coalesce(g, 0)) AS err FROM ({by('cells', 'e')}) FULL JOIN ({by(f'({_sent_cells(p)})', 'g')}) USING (period, url)) GROUP BY 1"""
+
+
+@query("w13_error", _each_policy(_error_sql))
+def w13_error(spark, d):
+    """Largest error in the count of a url over all requests of the span, for each of the five policies, as received."""
+    period = (F.floor(F.col("tick") / SPAN) * SPAN).cast("bigint").alias("period")
+
+    def one(cells, ladder, loop):
+        by = lambda c: c.where(F.col("tick").between(0, TICKS - 1)).groupBy(period, "url").agg(F.sum("n").alias("n"))
+        return metrics.rel_error(by(cells), by(control.emit(cells, loop, ladder, "node", "tick", ["url", "status"], "n", "url")), "period", "url", "n")
+
+    return _all_policies(spark, d, one)
 
 
 @query("w13_tail_policies")
