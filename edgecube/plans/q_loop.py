@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from edgecube.functions.states import wire_bytes
 from edgecube.operators.degrade import Levels
+from edgecube.sources.scratch import settle
 from edgecube.sources.tables import HOUR, SQL, frames, requests, terms
 
 from . import control, metrics
@@ -77,10 +78,11 @@ def loop_sql(ladder: Ladder, caps, last: str) -> str:
  {last}"""
 
 
-def run(spark, d, name, caps=CAPS, **options):
-    cells = loop_cells(spark, d)
+def run(spark, d, name, caps=CAPS, cells=None, **options):
+    """(cells, ladder, loop): the cells are made once, and every rung, the links and what is sent read them."""
+    cells = settle(loop_cells(spark, d), "cells") if cells is None else cells
     ladder = CAP_POLICIES[name]
-    priced = control.rung_bytes(cells, ladder, "node", "tick", ["url", "status"], "n", wire_bytes(ROW), "url")
+    priced = settle(control.rung_bytes(cells, ladder, "node", "tick", ["url", "status"], "n", wire_bytes(ROW), "url"), "priced")
     rel = control.measured_rel(priced, len(ladder.rungs))
     return cells, ladder, control.run_loop(priced, loop_links(cells, caps), ladder, rel, **options)
 
@@ -347,9 +349,9 @@ def _each_policy(last) -> str:
 
 
 def _all_policies(spark, d, one):
-    out = None
+    out, cells = None, settle(loop_cells(spark, d), "cells")
     for p in CAP_POLICIES:
-        rows = one(*run(spark, d, p)).select(F.lit(p).alias("policy"), "*")
+        rows = one(*run(spark, d, p, cells=cells)).select(F.lit(p).alias("policy"), "*")
         out = rows if out is None else out.unionByName(rows)
     return out
 
@@ -396,7 +398,7 @@ def w13_error(spark, d):
 def w13_tail_policies(spark, d):
     """The bandwidth-cap experiment on long-tailed data: bytes offered and worst latency of each policy."""
     c = terms(spark, d).groupBy("node", F.expr("CAST(floor(doc_id / 20) AS BIGINT)").alias("tick"), F.col("item").alias("url"), F.lit("w").alias("status")).agg(F.count(F.lit(1)).alias("n"))
-    c = c.persist()
+    c = settle(c, "terms")
     ticks = int(c.agg(F.max("tick")).first()[0]) + 1
     full = c.groupBy("node", "tick").agg(F.sum(wire_bytes(ROW)).alias("b")).agg(F.avg("b")).first()[0]
     out = None

@@ -219,29 +219,62 @@ def z_backhaul(spark, d):
     return shipped.groupBy("url", "status").agg(F.count(F.lit(1)).alias("n"))
 
 
-#: What each workload sends over the wide area: its edge cells, as (dimensions, types).
-SENT = {
-    "w3": (["node", "d", "url", "status"], {"d": "bigint", "url": "string", "status": "string", "n": "bigint"}),
-    "w4": (["node", "domain"], {"domain": "string", "a": "bigint", "b": "bigint"}),
-    "w6": (["node", "d5", "domain"], {"d5": "bigint", "domain": "string", "n": "bigint"}),
-    "w8": (["node", "d"], {"d": "bigint", "n": "bigint"}),
+@query("z_backhaul_bytes", f"{R} SELECT node, count(*) AS rows, CAST(sum({RAW_SQL}) AS BIGINT) AS bytes FROM requests GROUP BY 1")
+def z_backhaul_bytes(spark, d):
+    """What each node ships when every row goes to the union."""
+    return requests(spark, d).groupBy("node").agg(F.count(F.lit(1)).alias("rows"), F.sum(wire_bytes(RAW)).alias("bytes"))
+
+
+TRANSFER = {"us": "bigint", "node": "int", "pop": "int", "code": "string", "size": "bigint", "duration": "double"}
+TRANSFER_SQL = "8 + 4 + 4 + 4 + 8 + 8 + strlen(code)"
+#: What each workload sends over the wide area: its source, and parts of (rows, bytes of a row). The node is known by its link.
+SENT_SQL = {
+    "w1": ("r", [("SELECT DISTINCT node, d, " + HIST.bucket_sql("size", 32) + " FROM r", "20"), ("SELECT DISTINCT node, d FROM r", "16"), ("SELECT r.* FROM r JOIN p ON d = next WHERE size > p95", RAW_SQL)]),
+    "w2": ("transfers", [("SELECT * FROM transfers WHERE size / duration < 10000", TRANSFER_SQL)]),
+    "w3": ("r", [("SELECT DISTINCT node, d, url, status FROM r", "24 + strlen(url) + strlen(status)")]),
+    "w4": ("r", [("SELECT DISTINCT node, domain FROM r", "20 + strlen(domain)")]),
+    "w5": ("transfers", [("SELECT DISTINCT node, code, " + PRICES.bucket_sql("size", 63) + " FROM transfers", "16 + strlen(code)"), ("SELECT DISTINCT node, code, duration FROM transfers", "20 + strlen(code)")]),
+    "w6": ("r", [("SELECT DISTINCT node, d5, domain FROM r", "20 + strlen(domain)")]),
+    "w7": ("r", [("SELECT DISTINCT node, d5, referrer FROM r WHERE status = 'error' AND referrer IS NOT NULL", "20 + strlen(referrer)")]),
+    "w8": ("r", [("SELECT DISTINCT node, d FROM r", "16")]),
 }
-SENT_SQL = {"w3": "24 + strlen(url) + strlen(status)", "w4": "20 + strlen(domain)", "w6": "20 + strlen(domain)", "w8": "16"}
 
 
 def _ratio_sql():
-    q = [f"SELECT '{w}' AS workload, (SELECT CAST(sum({RAW_SQL}) AS BIGINT) FROM r) AS raw_bytes, CAST(sum({SENT_SQL[w]}) AS BIGINT) AS sent_bytes FROM (SELECT DISTINCT {', '.join(k)} FROM r)" for w, (k, _) in SENT.items()]
-    return f"{R}, r AS (SELECT *, us // {DAY} AS d, us // {5 * DAY} AS d5 FROM requests) SELECT *, raw_bytes / CAST(sent_bytes AS DOUBLE) AS ratio FROM (" + " UNION ALL ".join(q) + ")"
+    q = []
+    for w, (source, parts) in SENT_SQL.items():
+        sent = " UNION ALL ".join(f"SELECT {size} AS b FROM ({rows})" for rows, size in parts)
+        q.append(f"SELECT '{w}' AS workload, (SELECT CAST(sum({RAW_SQL if source == 'r' else TRANSFER_SQL}) AS BIGINT) FROM {source}) AS raw_bytes, CAST(sum(b) AS BIGINT) AS sent_bytes FROM ({sent})")
+    r = f"r AS (SELECT *, us // {DAY} AS d, us // {5 * DAY} AS d5 FROM referrals), p AS (SELECT d + 1 AS next, quantile_disc(size, 0.95) AS p95 FROM r GROUP BY 1)"
+    return f"{RF}, {SQL['transfers']}, {r} SELECT *, raw_bytes / CAST(sent_bytes AS DOUBLE) AS ratio FROM (" + " UNION ALL ".join(q) + ")"
 
 
 @query("y_bandwidth_ratio", _ratio_sql())
 def y_bandwidth_ratio(spark, d):
-    """Source bytes over bytes sent, by workload, on the cells of each node."""
-    r = requests(spark, d).withColumn("d", day()).withColumn("d5", F.expr(f"CAST(floor(us/{5 * DAY}) AS BIGINT)"))
+    """Source bytes over bytes sent, for each of the eight workloads: cells, histograms or matching rows of each node."""
+    r = referrals(spark, d).withColumn("d", day()).withColumn("d5", F.expr(f"CAST(floor(us/{5 * DAY}) AS BIGINT)"))
+    x = transfers(spark, d)
+
+    def cells(df, types, *keys):
+        return df.select(*keys).distinct().select(wire_bytes(types).alias("b"))
+
+    n = {"n": "bigint"}
+    p = r.groupBy((F.col("d") + 1).alias("d")).agg(F.expr("percentile_disc(0.95) WITHIN GROUP (ORDER BY size)").alias("p95"))
+    big = r.join(p, "d").where("size > p95").select(wire_bytes(RAW).alias("b"))
+    hist = cells(r, {"d": "bigint", "bucket": "int"} | n, "node", "d", HIST.bucket("size", 32).alias("bucket"))
+    sent = {
+        "w1": (r, RAW, hist.unionByName(cells(r, {"d": "bigint"} | n, "node", "d")).unionByName(big)),
+        "w2": (x, TRANSFER, x.where(F.col("size") / F.col("duration") < 10000).select(wire_bytes(TRANSFER).alias("b"))),
+        "w3": (r, RAW, cells(r, {"d": "bigint", "url": "string", "status": "string"} | n, "node", "d", "url", "status")),
+        "w4": (r, RAW, cells(r, {"domain": "string", "good": "bigint"} | n, "node", "domain")),
+        "w5": (x, TRANSFER, cells(x, {"code": "string", "bucket": "int"} | n, "node", "code", PRICES.bucket("size", 63).alias("bucket")).unionByName(cells(x, {"code": "string", "duration": "double"} | n, "node", "code", "duration"))),
+        "w6": (r, RAW, cells(r, {"d5": "bigint", "domain": "string"} | n, "node", "d5", "domain")),
+        "w7": (r, RAW, cells(r.where("status = 'error' AND referrer IS NOT NULL"), {"d5": "bigint", "referrer": "string"} | n, "node", "d5", "referrer")),
+        "w8": (r, RAW, cells(r, {"d": "bigint"} | n, "node", "d")),
+    }
     out = None
-    for w, (keys, types) in SENT.items():
-        cells = r.select(*keys).distinct()
-        one = metrics.bandwidth_ratio(r, wire_bytes(RAW), cells, wire_bytes(types)).select(F.lit(w).alias("workload"), "*")
+    for w, (source, types, rows) in sent.items():
+        one = metrics.bandwidth_ratio(source, wire_bytes(types), rows, F.col("b")).select(F.lit(w).alias("workload"), "*")
         out = one if out is None else out.unionByName(one)
     return out
 

@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 
 def scratch_dir(spark: SparkSession) -> str:
@@ -15,3 +16,17 @@ def scratch_dir(spark: SparkSession) -> str:
             raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = tempfile.mkdtemp(prefix="edgecube-")
     return found.rstrip("/")
+
+
+def settle(df: DataFrame, tag: str) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back, so that several plans read it without computing it again.
+
+    The files outlive lost executors and go when the driver's JVM ends.
+    """
+    spark = df.sparkSession
+    path = f"{scratch_dir(spark)}/edgecube-{tag}-{uuid.uuid4().hex}"
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
+    schema = df.schema
+    df.write.parquet(path)
+    return spark.read.schema(schema).parquet(path)

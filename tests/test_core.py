@@ -196,3 +196,12 @@ def test_plan_has_no_cross_join_and_prunes(spark):
     plan = queries()["w3_url_code"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
     assert "c_acctbal" not in plan and "html" not in plan
+
+
+def test_unequal_links_recover_one_after_the_other(spark):
+    from edgecube.plans import q_loop
+
+    off = q_loop.y_recovery_images(spark, "/root/testdata/sf0.001").first()
+    assert 0 < off["median_ticks"] < off["p95_ticks"] < off["worst_ticks"] < q_loop.IMAGE_TICKS - q_loop.FREED
+    on = q_loop.images(spark, "/root/testdata/sf0.001", q_loop.SIZE_THEN_RATE, q_loop.ON_CAPS)
+    assert on.where("tick > 300").agg({"latency": "max"}).first()[0] <= 1.0
