@@ -12,6 +12,7 @@ from edgecube.operators import degrade as dg
 from edgecube.operators import topk
 from edgecube.operators.cube import Cube, CubeSpec, Dim
 from edgecube.operators.library import extend, store_frames
+from edgecube.sources.scratch import settle
 from edgecube.sources.tables import DAY, HOUR, SQL, frames, referrals, requests, terms, transfers
 
 from . import metrics
@@ -252,8 +253,8 @@ def _ratio_sql():
 @query("y_bandwidth_ratio", _ratio_sql())
 def y_bandwidth_ratio(spark, d):
     """Source bytes over bytes sent, for each of the eight workloads: cells, histograms or matching rows of each node."""
-    r = referrals(spark, d).withColumn("d", day()).withColumn("d5", F.expr(f"CAST(floor(us/{5 * DAY}) AS BIGINT)"))
-    x = transfers(spark, d)
+    r = settle(referrals(spark, d).withColumn("d", day()).withColumn("d5", F.expr(f"CAST(floor(us/{5 * DAY}) AS BIGINT)")), "referrals")
+    x = settle(transfers(spark, d), "transfers")
 
     def cells(df, types, *keys):
         return df.select(*keys).distinct().select(wire_bytes(types).alias("b"))
