@@ -38,7 +38,9 @@ def st_dedup(spark, d):
     """Repeated deliveries are dropped within the watermark."""
     s = _events(spark, d)
     twice = s.unionByName(_events(spark, d)).withWatermark("at", "60 days").dropDuplicatesWithinWatermark(["event_id"])
-    return st.run_once(twice.select("event_type")).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+    with st.state_on_disk(spark):
+        once = st.run_once(twice.select("event_type"))
+    return once.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("st_default_subscriber", "SELECT (epoch_us(ts) // 86400000000) * 86400000 AS key, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS total FROM events GROUP BY 1")

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -12,7 +13,7 @@ from pyspark.sql.streaming import StreamingQueryListener
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from edgecube.operators.cube import Cube, CubeSpec
-from edgecube.sources.scratch import scratch_dir
+from edgecube.sources.scratch import scratch_dir, scratch_path
 
 
 def event_stream(spark: SparkSession, sf_dir: str, name: str = "events") -> DataFrame:
@@ -21,8 +22,23 @@ def event_stream(spark: SparkSession, sf_dir: str, name: str = "events") -> Data
     return spark.readStream.schema(schema).parquet(f"{sf_dir}/{name[:-1]}[{name[-1]}].parquet")
 
 
+@contextmanager
+def state_on_disk(spark: SparkSession) -> Iterator[None]:
+    """Queries that start inside keep their state in RocksDB, for keys that grow with the rows."""
+    key = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def run_once(df: DataFrame, mode: str = "append", per_batch: Callable | None = None) -> DataFrame:
-    """Run a streaming plan over all that is there, and return what it wrote."""
+    """Run a streaming plan over all that is there, and return what it wrote.
+
+    Appended rows, of any number, go to files in the shared folder; only the windows of the other modes are held by the driver.
+    """
     spark = df.sparkSession
     name = f"edgecube_{uuid.uuid4().hex}"
     base = scratch_dir(spark)
@@ -30,6 +46,10 @@ def run_once(df: DataFrame, mode: str = "append", per_batch: Callable | None = N
     if per_batch is not None:
         writer.foreachBatch(per_batch).start().awaitTermination()
         return None
+    if mode == "append":
+        path = scratch_path(spark, "stream")
+        writer.format("parquet").start(path).awaitTermination()
+        return spark.read.schema(df.schema).parquet(path)
     writer.format("memory").queryName(name).start().awaitTermination()
     return spark.table(name)
 
