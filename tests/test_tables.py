@@ -8,6 +8,7 @@ from test_oracles import SF, TABLES, plain
 
 NAMES = [
     "g_complexity",
+    "k_merge_overhead",
 ]
 
 
