@@ -9,6 +9,7 @@ from test_oracles import SF, TABLES, plain
 NAMES = [
     "g_complexity",
     "k_merge_overhead",
+    "m_ack",
 ]
 
 
