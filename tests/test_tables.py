@@ -10,6 +10,7 @@ NAMES = [
     "g_complexity",
     "k_merge_overhead",
     "m_ack",
+    "op_udtf",
 ]
 
 
