@@ -11,6 +11,7 @@ NAMES = [
     "k_merge_overhead",
     "m_ack",
     "op_udtf",
+    "p_interleaved",
 ]
 
 
