@@ -12,6 +12,7 @@ NAMES = [
     "m_ack",
     "op_udtf",
     "p_interleaved",
+    "p_priority",
 ]
 
 
