@@ -27,3 +27,8 @@ def test_reads_a_table(spark, name):
     got = df.toPandas()
     assert len(got) and sorted(got.columns) == sorted(want.columns)
     assert plain(got) == plain(want)
+
+
+def test_lines_of_code_are_no_query():
+    """They are counted in source files, which no given table holds."""
+    assert "y_loc" not in registry.queries()
