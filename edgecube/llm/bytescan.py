@@ -12,12 +12,10 @@ _MIX = np.uint64(0xBF58476D1CE4E5B9)
 
 
 class Scanner:
-    """Tables for hashing the words of blocks of at most ``BLOCK`` bytes; one for each task."""
+    """Tables for hashing words, ``BLOCK`` bytes at a time; one for each task."""
 
     def __init__(self, n: int = BLOCK + 1):
-        up, down = np.full(n, _BASE, np.uint64), np.full(n, pow(_BASE, -1, 1 << 64), np.uint64)
-        up[0] = down[0] = 1
-        self.up, self.down = np.cumprod(up, dtype=np.uint64), np.cumprod(down, dtype=np.uint64)
+        self._grow(n)
         low = np.arange(256)
         low[65:91] += 32
         self.number = np.random.default_rng(7).integers(1, 1 << 63, 256, dtype=np.uint64)[low]
@@ -25,8 +23,33 @@ class Scanner:
         for a, b in ((48, 58), (97, 123), (65, 91), (128, 256)):
             self.word[a:b] = True
 
+    def _grow(self, n: int) -> None:
+        up, down = np.full(n, _BASE, np.uint64), np.full(n, pow(_BASE, -1, 1 << 64), np.uint64)
+        up[0] = down[0] = 1
+        self.up, self.down = np.cumprod(up, dtype=np.uint64), np.cumprod(down, dtype=np.uint64)
+
     def words(self, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(start, hash) of the words: runs of letters, digits and bytes over 127, ASCII lower-cased."""
+        if len(raw) <= BLOCK:
+            return self._words(raw)
+        starts, hashes, a = [], [], 0
+        while a < len(raw):
+            z = min(a + BLOCK, len(raw))
+            if z < len(raw):  # between words: the last gap of the piece, or the first after it
+                gap = np.flatnonzero(~self.word[raw[a:z]])
+                z = a + int(gap[-1]) + 1 if len(gap) else z
+                while not len(gap) and z < len(raw):
+                    gap = np.flatnonzero(~self.word[raw[z : z + BLOCK]])
+                    z = z + int(gap[0]) + 1 if len(gap) else min(z + BLOCK, len(raw))
+            if z - a >= len(self.up):
+                self._grow(z - a + 1)
+            start, h = self._words(raw[a:z])
+            starts.append(start + a)
+            hashes.append(h)
+            a = z
+        return np.concatenate(starts), np.concatenate(hashes)
+
+    def _words(self, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if not len(raw):
             return np.zeros(0, np.int64), np.zeros(0, np.uint64)
         w = self.word[raw]
@@ -42,21 +65,14 @@ class Scanner:
 
 
 def blocks(texts: list[str | None]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """(bytes, text index of each byte's text as starts) of up to ``BLOCK`` bytes: whole texts; longer ones are cut between words.
+    """Whole texts, up to ``BLOCK`` bytes of them together; a longer one is a block of its own.
 
-    Yields ``(raw, first)``: ``first`` holds rows (text index, offset in the block); a cut text comes again in the next block.
+    Yields ``(raw, first)``: ``first`` holds rows (text index, offset in the block).
     """
     held, at, size = [], [], 0
     for i, t in enumerate(texts):
         b = ("" if t is None else t).encode("utf-8", "surrogatepass")
-        while len(b) + 1 > BLOCK:
-            cut = max(b.rfind(b" ", 0, BLOCK - 1), b.rfind(b"\n", 0, BLOCK - 1)) + 1 or BLOCK - 1
-            if held:
-                yield np.frombuffer(b"\n".join(held), np.uint8), np.array(at)
-                held, at, size = [], [], 0
-            yield np.frombuffer(b[:cut], np.uint8), np.array([(i, 0)])
-            b = b[cut:]
-        if size + len(b) + 1 > BLOCK:
+        if held and size + len(b) + 1 > BLOCK:
             yield np.frombuffer(b"\n".join(held), np.uint8), np.array(at)
             held, at, size = [], [], 0
         at.append((i, size))

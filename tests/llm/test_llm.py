@@ -525,3 +525,26 @@ def test_stages_keep_clashing_columns(spark, odd, none):
         assert len(rows) == docs.count()
         assert {(r.doc_id, r.text, r["__row"], r["slot_before"]) for r in rows} == before
         assert out.columns[-3:] == ["size", "shard", "slot"] and "shard_before_before" in out.columns
+
+
+# --- long texts
+
+
+def test_texts_over_a_block_stay_whole(spark, monkeypatch):
+    """Items across the places where a long text was cut are found, words keep their hashes, and a text counts once."""
+    from edgecube.llm import bytescan
+
+    def hashes(t):
+        return bytescan.words([t])[0].tolist()
+
+    rng = random.Random(12)
+    texts = [" ".join(f"w{rng.randint(0, 99)}" for _ in range(300)), "x" * 900 + " y " + "é" * 500, "", None, "x" * 2000]
+    want = [hashes(t) for t in texts]
+    assert [len(w) for w in want] == [300, 3, 0, 0, 1]
+    item = " ".join(f"item{i}" for i in range(20))
+    long = [" ".join([*["filler"] * n, item, *["filler"] * 40]) for n in range(90)]
+    monkeypatch.setattr(bytescan, "BLOCK", 256)
+    assert [hashes(t) for t in texts] == want
+    assert [len(first) for _, first in bytescan.blocks(["a" * 600, "b", "c"])] == [1, 2]
+    got = plain_searcher([(7, item)]).search(long)
+    assert [g[0] for g in got] == list(range(90)) and all(g[3] == 1.0 for g in got)
