@@ -548,3 +548,24 @@ def test_texts_over_a_block_stay_whole(spark, monkeypatch):
     assert [len(first) for _, first in bytescan.blocks(["a" * 600, "b", "c"])] == [1, 2]
     got = plain_searcher([(7, item)]).search(long)
     assert [g[0] for g in got] == list(range(90)) and all(g[3] == 1.0 for g in got)
+
+
+def test_near_dedup_goes_by_fingerprints(spark):
+    """What the SimHash operator links, the stage links too, also where the similarity of five-word shingles is under 0.8."""
+    rng = random.Random(21)
+    rows = []
+    for k in range(300):
+        words = [f"w{rng.randint(0, 10**6)}" for _ in range(60)]
+        body = words * 1
+        other = list(words)
+        for j in rng.sample(range(60), 1 + k % 3):
+            other[j] = "changed"
+        rows += [(2 * k, " ".join(body)), (2 * k + 1, " ".join(other))]
+    rows += [(1000, "a b"), (1001, "A  B"), (1002, " "), (1003, "")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    group = {r.doc_id: r.component_id for r in simhash.near_groups(df, near_dedup.PRINT_WIDTH, near_dedup.BITS).collect()}
+    sets = {i: set(zip(*[t.split()[j:] for j in range(5)], strict=False)) for i, t in rows}
+    unlike = [i for i, c in group.items() if i != c and c == i - 1 and len(sets[i] & sets[c]) < 0.8 * len(sets[i] | sets[c])]
+    assert unlike
+    kept = {r.doc_id for r in near_dedup.drop_near(df).collect()}
+    assert not kept & {i for i, c in group.items() if i != c}
