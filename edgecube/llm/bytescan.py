@@ -19,14 +19,18 @@ class Scanner:
         low = np.arange(256)
         low[65:91] += 32
         self.number = np.random.default_rng(7).integers(1, 1 << 63, 256, dtype=np.uint64)[low]
+        pair = np.arange(1 << 16, dtype="<u2").view(np.uint8).reshape(-1, 2)
+        self.pair = self.number[pair[:, 0]] + self.number[pair[:, 1]] * np.uint64(_BASE)
         self.word = np.zeros(256, bool)
         for a, b in ((48, 58), (97, 123), (65, 91), (128, 256)):
             self.word[a:b] = True
+        self.mark = self.word.tobytes()
 
     def _grow(self, n: int) -> None:
         up, down = np.full(n, _BASE, np.uint64), np.full(n, pow(_BASE, -1, 1 << 64), np.uint64)
         up[0] = down[0] = 1
         self.up, self.down = np.cumprod(up, dtype=np.uint64), np.cumprod(down, dtype=np.uint64)
+        self.up_pair = self.up[::2].copy()
 
     def words(self, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(start, hash) of the words: runs of letters, digits and bytes over 127, ASCII lower-cased."""
@@ -52,12 +56,18 @@ class Scanner:
     def _words(self, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if not len(raw):
             return np.zeros(0, np.int64), np.zeros(0, np.uint64)
-        w = self.word[raw]
-        edge = np.flatnonzero(np.diff(np.concatenate([[False], w, [False]]).view(np.int8)))
-        start, end = edge[::2], edge[1::2]
-        total = np.zeros(len(raw) + 1, np.uint64)
-        np.cumsum(self.number[raw] * self.up[: len(raw)], out=total[1:])
-        h = (total[end] - total[start]) * self.down[start]
+        w = np.frombuffer(b"\0" + raw.tobytes().translate(self.mark) + b"\0", bool)
+        edge = np.flatnonzero(w[1:] != w[:-1])
+        # sums up to each pair of bytes; an edge inside a pair adds the byte before it
+        half = len(raw) // 2
+        total = np.zeros(half + 1, np.uint64)
+        np.cumsum(self.pair[raw[: 2 * half].view("<u2")] * self.up_pair[:half], out=total[1:])
+        upto = total[edge >> 1]
+        odd = np.flatnonzero(edge & 1)
+        last = edge[odd] - 1
+        upto[odd] += self.number[raw[last]] * self.up[last]
+        start = edge[::2]
+        h = (upto[1::2] - upto[::2]) * self.down[start]
         h ^= h >> np.uint64(29)
         h *= _MIX
         h ^= h >> np.uint64(32)
@@ -82,6 +92,12 @@ def blocks(texts: list[str | None]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         yield np.frombuffer(b"\n".join(held), np.uint8), np.array(at)
 
 
+def owners(start: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """The row of ``first`` each word is in; words before its first row's offset do not occur."""
+    edge = np.append(np.searchsorted(start, first[:, 1]), len(start))
+    return np.repeat(np.arange(len(first)), np.diff(edge))
+
+
 def words(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
     """(hash, text index) of all words of the texts, in order."""
     hashes, owner, scan = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)], Scanner()

@@ -24,7 +24,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .bytescan import Scanner, blocks, words
+from .bytescan import Scanner, blocks, owners, words
 from .common import broadcasts_end, cut, load, packed, row_key, send, share
 
 TERMS, RANK, PASSAGE = 1 << 15, 96, 48
@@ -37,6 +37,8 @@ LEAST_WORDS = 3
 FREE = 0.25
 #: A task that adds up a matrix of fixed size takes this much input where there is enough of it; sums are merged this many at a time.
 TASK_BYTES, MERGE = 1 << 30, 64
+#: Rows of the latent space that are gathered at a time, and summed to one at a time where groups differ in size.
+ROWS, RUN = 2048, 6
 #: Hits of items in texts that are held at a time.
 PAIRS = 2_000_000
 
@@ -45,15 +47,50 @@ def _ids(h: np.ndarray, terms: int) -> np.ndarray:
     return (h & np.uint64(terms - 1)).astype(np.int64)
 
 
+def _order(x: np.ndarray, most: int) -> np.ndarray:
+    """Stable order of numbers under ``most``; 16 bits are sorted by radix."""
+    return np.argsort(x.astype(np.uint16) if most <= 1 << 16 else x, kind="stable")
+
+
 def _row_sums(table: np.ndarray, ids: np.ndarray, start: np.ndarray, count: np.ndarray, most: int) -> np.ndarray:
-    """Sums of the table's rows over runs of at most ``most`` ids; the table's last row is zero and pads short runs."""
-    out = np.zeros((len(start), table.shape[1]), np.float32)
-    for j in range(most):
-        at = np.minimum(start + j, len(ids) - 1)
-        out += table[np.where(j < count, ids[at], len(table) - 1)]
+    """Sums of the table's rows over runs of at most ``most`` ids, and a row of zeros after them.
+
+    The table's last row is zero and pads short runs.
+    """
+    out = np.zeros((len(start) + 1, table.shape[1]), np.float32)
+    ids = np.append(ids, len(table) - 1)
+    j, step = np.arange(most)[:, None], max(1, ROWS // most)
+    held = np.empty((most, step, table.shape[1]), np.float32)
+    for i in range(0, len(start), step):
+        s, n = start[i : i + step], count[i : i + step]
+        at = ids[np.where(j < n, s + j, len(ids) - 1)]
+        part = held if len(s) == step else np.empty((most, len(s), table.shape[1]), np.float32)
+        np.take(table, at, axis=0, out=part, mode="clip")
+        part.sum(0, out=out[i : i + len(s)])
     return out
 
 
+def _add_groups(total: np.ndarray, table: np.ndarray, ids: np.ndarray, group: np.ndarray) -> None:
+    """``total[g] +=`` the sum of the table's rows at the ids of group g; groups are sorted, the table's last row is zero.
+
+    Runs of ``RUN`` rows at most are summed, then their sums, until each group has one.
+    """
+    while len(group):
+        begin = np.flatnonzero(np.concatenate([[True], group[1:] != group[:-1]]))
+        count = np.diff(np.append(begin, len(group)))
+        one, many = begin[count == 1], count > 1
+        for i in range(0, len(one), ROWS):
+            part = one[i : i + ROWS]
+            total[group[part]] += np.take(table, ids[part], axis=0)
+        begin, count = begin[many], count[many]
+        runs = -(-count // RUN)
+        of = np.repeat(np.arange(len(begin)), runs)
+        skip = RUN * (np.arange(len(of)) - np.repeat(np.cumsum(runs) - runs, runs))
+        start = begin[of] + skip
+        table = _row_sums(table, ids, start, np.minimum(count[of] - skip, RUN), RUN)
+        ids, group = np.arange(len(start)), group[start]
+
+
 def _sum_chunks(parts: DataFrame, width: int) -> np.ndarray:
     """Sum of equal-length arrays that came as rows (chunk, bytes of float32)."""
 
@@ -96,8 +133,9 @@ def term_weights(docs: DataFrame, text: str = "text", terms: int = TERMS) -> np.
         for b in batches:
             for raw, first in blocks(list(b["__text"])):
                 start, h = scan.words(raw)
-                owner = np.searchsorted(first[:, 1], start, "right")
-                pair = np.unique(owner * terms + _ids(h, terms))
+                pair = owners(start, first) * terms + _ids(h, terms)
+                pair = np.sort(pair.astype(np.uint32) if len(first) * terms < 1 << 32 else pair)
+                pair = pair[np.concatenate([[True], pair[1:] != pair[:-1]])] if len(pair) else pair
                 df[:terms] += np.bincount(pair % terms, minlength=terms)
                 df[terms] += len(first)
         yield _chunks(df)
@@ -123,21 +161,17 @@ def singular_vectors(docs: DataFrame, idf: np.ndarray, text: str = "text", rank:
                 s, h = scan.words(raw)
                 if not len(h):
                     continue
-                owner = np.searchsorted(first[:, 1], s, "right")
+                owner = owners(s, first)
                 begin = np.flatnonzero(np.concatenate([[True], owner[1:] != owner[:-1]]))
                 rank_in = np.arange(len(h)) - np.repeat(begin, np.diff(np.append(begin, len(h))))
                 t = _ids(h, terms)
                 at = np.flatnonzero(rank_in % passage == 0)
                 count = np.diff(np.append(at, len(h)))
                 y = _row_sums(probe, t, at, count, passage)  # A W
-                y /= np.maximum(count, 8)[:, None]  # passages weigh alike, whatever their length
+                y[:-1] /= np.maximum(count, 8)[:, None]  # passages weigh alike, whatever their length
                 row = np.repeat(np.arange(len(at)), count)
-                order = np.argsort(t, kind="stable")
-                for i in range(0, len(order), 16384):
-                    part = order[i : i + 16384]
-                    own = t[part]
-                    edge = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]]))
-                    total[own[edge]] += np.add.reduceat(y[row[part]], edge, axis=0)  # A' (A W)
+                order = _order(t, terms)
+                _add_groups(total, y, row[order], t[order])  # A' (A W)
         yield _chunks(total * weight[:, None])
 
     moved = _sum_chunks(_few_tasks(docs, text).mapInPandas(run, "chunk int, data binary"), terms * over).reshape(terms, over)
@@ -185,7 +219,7 @@ class Item:
         self.need = self.size if short else math.ceil(least * self.size - 1e-9)
         order = np.argsort(idf[_ids(self.words, len(idf))], kind="stable")
         gone = np.cumsum(self.times[order]) <= FREE * self.size
-        self.rare = self.words[order[~gone]]
+        self.rare, self.times_rare = self.words[order[~gone]], self.times[order[~gone]]
         self.least_rare = self.need - int(self.times[order[gone]].sum())
         v = latent[_ids(h, len(latent))].sum(0)
         self.vector = v / max(float(np.linalg.norm(v)), 1e-12)
@@ -220,6 +254,7 @@ class Searcher:
         order = np.argsort(word, kind="stable")
         self.index, first = np.unique(word[order], return_index=True)
         self.edge, self.of = np.append(first, len(word)), owner[order].astype(np.int32)
+        self.times = np.concatenate([np.zeros(0, np.int64), *[x.times_rare for x in self.items]])[order]
         self.span, self.least_rare = (np.array([getattr(x, k) for x in self.items], np.int64) for k in ("span", "least_rare"))
         self.known = np.zeros(1 << 22, bool)
         self.known[(word >> np.uint64(42)).astype(np.int64)] = True
@@ -268,7 +303,7 @@ class Searcher:
             s, h = scan.words(raw)
             if not len(h) or not len(self.index):
                 continue
-            owner = np.searchsorted(first[:, 1], s, "right") - 1
+            owner = owners(s, first)
             edge = np.searchsorted(owner, np.arange(len(first) + 1))
             pos = np.flatnonzero(self.known[(h >> np.uint64(42)).astype(np.int64)])
             at = np.minimum(np.searchsorted(self.index, h[pos]), len(self.index) - 1)
@@ -289,15 +324,23 @@ class Searcher:
         return [(*k, *v) for k, v in sorted(best.items())]
 
     def stretches(self, pos: np.ndarray, at: np.ndarray, owner: np.ndarray) -> list[tuple[int, int, int, int]]:
-        """(item, text, from, to) around every stretch with enough of an item's rarer words; those that touch are one."""
+        """(item, text, from, to) around every stretch with enough of an item's rarer words; those that touch are one.
+
+        A word counts no more often than the item has it: a repeated word alone makes no stretch.
+        """
         n = self.edge[at + 1] - self.edge[at]
-        item = self.of[np.repeat(self.edge[at], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
-        order = np.argsort(item, kind="stable")
-        item, p = item[order], np.repeat(pos, n)[order]
-        last = np.arange(len(p)) + self.least_rare[item] - 1
-        i = np.flatnonzero(last < len(p))
-        j = last[i]
-        i, j = (x[(item[i] == item[j]) & (p[j] - p[i] < self.span[item[i]]) & (owner[p[i]] == owner[p[j]])] for x in (i, j))
+        entry = np.repeat(self.edge[at] - np.cumsum(n) + n, n) + np.arange(n.sum())
+        order = _order(self.of[entry], len(self.items))
+        entry, p = entry[order], np.repeat(pos, n)[order]
+        item = self.of[entry]
+        i = np.arange(len(p))
+        j = i + self.least_rare[item] - 1
+        i = np.flatnonzero(j < len(p))
+        j = j[i]
+        near = np.flatnonzero((item[i] == item[j]) & (p[j] - p[i] < self.span[item[i]]))
+        i, j = i[near], j[near]
+        same = np.flatnonzero(owner[p[i]] == owner[p[j]])
+        i, j = i[same], j[same]
         if not len(i):
             return []
         k, d = item[i], owner[p[i]]
@@ -305,7 +348,20 @@ class Searcher:
         new = np.concatenate([[True], (k[1:] != k[:-1]) | (d[1:] != d[:-1]) | (lo[1:] > hi[:-1])])
         start = np.flatnonzero(new)
         stop = np.append(start[1:], len(k)) - 1
-        return list(zip(k[start].tolist(), d[start].tolist(), lo[start].tolist(), hi[stop].tolist(), strict=True))
+        k, d, lo, hi = k[start], d[start], lo[start], hi[stop]
+        # the item's hits inside each stretch: more than those it was found by, and of no other stretch
+        key = item.astype(np.int64) * (len(owner) + 1) + p
+        base = k.astype(np.int64) * (len(owner) + 1)
+        a = np.searchsorted(key, base + np.maximum(lo, 0))
+        count = np.searchsorted(key, base + np.minimum(hi, len(owner))) - a
+        of = np.repeat(np.arange(len(k)), count)
+        hit = np.repeat(a - np.cumsum(count) + count, count) + np.arange(count.sum())
+        pair = np.sort(of * len(self.of) + entry[hit])
+        first = np.flatnonzero(np.concatenate([[True], pair[1:] != pair[:-1]]))
+        pair, times = pair[first], np.diff(np.append(first, len(pair)))
+        of, entry = pair // len(self.of), pair % len(self.of)
+        enough = np.bincount(of, np.minimum(times, self.times[entry]), len(k)) >= self.least_rare[k]
+        return list(zip(*(x[enough].tolist() for x in (k, d, lo, hi)), strict=True))
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text: str = "text", item_col: str = "item_id", item_text: str = "text", cosine: float = COSINE, least: float = LCS, least_answer: float = LCS_WITH_ANSWER, block_items: int = 20_000) -> DataFrame:

@@ -377,6 +377,46 @@ def test_leaks_in_long_documents_match_brute_force():
     assert got <= want and len(got) >= 0.98 * len(want)
 
 
+def test_repeated_words_make_no_candidate(monkeypatch):
+    """A word counts no more often than the item has it, so a text of one repeated word is not compared at all."""
+    tried = []
+    monkeypatch.setattr(decontaminate.Searcher, "confirm", lambda self, h, k: tried.append(k))
+    item = [f"w{i}" for i in range(20)]
+    texts = ["w3 " * 300, "w5 w6 " * 150, " ".join(item)]
+    plain_searcher([(1, " ".join(item))]).search(texts[:2])
+    assert not tried
+    plain_searcher([(1, " ".join(item)), (2, " ".join(item[:10] * 2))]).search(texts[2:])
+    assert tried == [0, 1]
+
+
+@pytest.mark.parametrize("terms", [5, 3000])
+def test_group_sums_match_plain_sums(monkeypatch, terms):
+    monkeypatch.setattr(decontaminate, "ROWS", 16)
+    rng = np.random.default_rng(4)
+    table = np.concatenate([rng.integers(0, 50, (40, 3)), np.zeros((1, 3))]).astype(np.float32)
+    group, ids = np.sort(rng.integers(0, terms, 900)), rng.integers(0, 40, 900)
+    got, want = np.ones((terms, 3), np.float32), np.ones((terms, 3), np.float32)
+    np.add.at(want, group, table[ids])
+    decontaminate._add_groups(got, table, ids, group)
+    assert (got == want).all()
+    at = np.arange(0, 900, 7)
+    sums = decontaminate._row_sums(table, ids, at, np.diff(np.append(at, 900)), 7)
+    assert (sums[:-1] == np.add.reduceat(table[ids], at, axis=0)).all() and not sums[-1].any()
+
+
+def test_word_hashes_do_not_depend_on_the_place():
+    """Bytes are summed in pairs: words of odd and even length at odd and even places hash as they do alone."""
+    from edgecube.llm import bytescan
+
+    rng = random.Random(6)
+    for _ in range(200):
+        t = "".join(rng.choice("aBc9é .,") for _ in range(rng.randint(0, 40)))
+        alone = re.findall("[a-z0-9é]+", t.lower())
+        start, h = bytescan.Scanner().words(np.frombuffer(t.encode(), np.uint8))
+        assert h.tolist() == [int(bytescan.words([w])[0][0]) for w in alone]
+        assert start.tolist() == [len(t[: m.start()].encode()) for m in re.finditer("[a-zA-Z0-9é]+", t)]
+
+
 def test_vectors_cover_all_documents(spark):
     """More short documents than any sample held before: each term of each one has its direction."""
     n = 20_400
