@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 
@@ -27,10 +27,11 @@ class Scanner:
         self.mark = self.word.tobytes()
 
     def _grow(self, n: int) -> None:
-        up, down = np.full(n, _BASE, np.uint64), np.full(n, pow(_BASE, -1, 1 << 64), np.uint64)
-        up[0] = down[0] = 1
-        self.up, self.down = np.cumprod(up, dtype=np.uint64), np.cumprod(down, dtype=np.uint64)
-        self.up_pair = self.up[::2].copy()
+        self.down = np.full(n, pow(_BASE, -1, 1 << 64), np.uint64)
+        self.up_pair = np.full((n + 1) // 2, _BASE * _BASE % (1 << 64), np.uint64)
+        for x in (self.down, self.up_pair):
+            x[0] = 1
+            np.cumprod(x, out=x)
 
     def words(self, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(start, hash) of the words: runs of letters, digits and bytes over 127, ASCII lower-cased."""
@@ -45,7 +46,7 @@ class Scanner:
                 while not len(gap) and z < len(raw):
                     gap = np.flatnonzero(~self.word[raw[z : z + BLOCK]])
                     z = z + int(gap[0]) + 1 if len(gap) else min(z + BLOCK, len(raw))
-            if z - a >= len(self.up):
+            if z - a >= len(self.down):
                 self._grow(z - a + 1)
             start, h = self._words(raw[a:z])
             starts.append(start + a)
@@ -65,7 +66,7 @@ class Scanner:
         upto = total[edge >> 1]
         odd = np.flatnonzero(edge & 1)
         last = edge[odd] - 1
-        upto[odd] += self.number[raw[last]] * self.up[last]
+        upto[odd] += self.number[raw[last]] * self.up_pair[last >> 1]
         start = edge[::2]
         h = (upto[1::2] - upto[::2]) * self.down[start]
         h ^= h >> np.uint64(29)
@@ -74,7 +75,7 @@ class Scanner:
         return start, h
 
 
-def blocks(texts: list[str | None]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def blocks(texts: Iterable[str | None]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Whole texts, up to ``BLOCK`` bytes of them together; a longer one is a block of its own.
 
     Yields ``(raw, first)``: ``first`` holds rows (text index, offset in the block).

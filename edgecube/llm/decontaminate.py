@@ -21,6 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -111,11 +112,16 @@ def _sum_chunks(parts: DataFrame, width: int) -> np.ndarray:
     return out
 
 
-def _chunks(x: np.ndarray) -> pd.DataFrame:
+def _texts(b: pa.RecordBatch) -> Iterator[str | None]:
+    """The texts of a batch, made one at a time."""
+    return (t.as_py() for t in b["__text"])
+
+
+def _chunks(x: np.ndarray) -> pa.RecordBatch:
     x = np.ascontiguousarray(x, np.float32).ravel()
     step = CHUNK * 16
     at = range(0, len(x), step)
-    return pd.DataFrame({"chunk": np.arange(len(at), dtype=np.int32), "data": [x[i : i + step].tobytes() for i in at]})
+    return pa.RecordBatch.from_pydict({"chunk": np.arange(len(at), dtype=np.int32), "data": [x[i : i + step].tobytes() for i in at]})
 
 
 def _few_tasks(docs: DataFrame, text: str) -> DataFrame:
@@ -128,10 +134,10 @@ def _few_tasks(docs: DataFrame, text: str) -> DataFrame:
 def term_weights(docs: DataFrame, text: str = "text", terms: int = TERMS) -> np.ndarray:
     """Inverse document frequency of each hashed term, over all documents."""
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         df, scan = np.zeros(terms + 1, np.float32), Scanner()
         for b in batches:
-            for raw, first in blocks(list(b["__text"])):
+            for raw, first in blocks(_texts(b)):
                 start, h = scan.words(raw)
                 pair = owners(start, first) * terms + _ids(h, terms)
                 pair = np.sort(pair.astype(np.uint32) if len(first) * terms < 1 << 32 else pair)
@@ -140,7 +146,7 @@ def term_weights(docs: DataFrame, text: str = "text", terms: int = TERMS) -> np.
                 df[terms] += len(first)
         yield _chunks(df)
 
-    df = _sum_chunks(_few_tasks(docs, text).mapInPandas(run, "chunk int, data binary"), terms + 1)
+    df = _sum_chunks(_few_tasks(docs, text).mapInArrow(run, "chunk int, data binary"), terms + 1)
     return np.log((df[terms] + 1) / (df[:terms] + 1)).astype(np.float32)
 
 
@@ -151,13 +157,13 @@ def singular_vectors(docs: DataFrame, idf: np.ndarray, text: str = "text", rank:
     spark = docs.sparkSession
     shared = send(spark, idf)
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weight = shared.value
         probe = np.random.default_rng(seed).standard_normal((terms, over), np.float32) * weight[:, None]
         probe = np.concatenate([probe, np.zeros((1, over), np.float32)])
         total, scan = np.zeros((terms, over), np.float32), Scanner()
         for b in batches:
-            for raw, first in blocks(list(b["__text"])):
+            for raw, first in blocks(_texts(b)):
                 s, h = scan.words(raw)
                 if not len(h):
                     continue
@@ -174,7 +180,7 @@ def singular_vectors(docs: DataFrame, idf: np.ndarray, text: str = "text", rank:
                 _add_groups(total, y, row[order], t[order])  # A' (A W)
         yield _chunks(total * weight[:, None])
 
-    moved = _sum_chunks(_few_tasks(docs, text).mapInPandas(run, "chunk int, data binary"), terms * over).reshape(terms, over)
+    moved = _sum_chunks(_few_tasks(docs, text).mapInArrow(run, "chunk int, data binary"), terms * over).reshape(terms, over)
     if not np.abs(moved).max() > 0:
         return np.zeros((terms, rank), np.float32)
     q, r = np.linalg.qr(moved)  # the large matrices stay float32, the driver holds few of them at a time
