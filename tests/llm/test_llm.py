@@ -91,6 +91,32 @@ def test_substrings_match_brute_force(spark, odd, many, monkeypatch):
     assert got == want
 
 
+def test_anchors_do_not_depend_on_the_texts_beside(monkeypatch):
+    grams = substring_dedup.Anchors.grams
+    monkeypatch.setattr(substring_dedup.Anchors, "grams", lambda self, x: grams(self, x) & np.uint64(0xFFFF))  # hashes that lie close together
+    rng = np.random.default_rng(3)
+    text, other = rng.integers(97, 123, 300, dtype=np.uint8), rng.integers(97, 123, 5000, dtype=np.uint8)
+    find = substring_dedup.Anchors(60)
+    alone = find.slices(text, np.array([300]))
+    beside = find.slices(np.concatenate([text, other]), np.array([300, 5300]))
+    own = beside[0] < 300
+    for a, b in zip(alone, beside, strict=True):
+        assert a.tolist() == b[own].tolist()
+
+
+def test_equal_slices_in_a_row_are_one_record(spark):
+    rows = [(1, "word pair " * 300), (2, "tail " + "word pair " * 40), (3, "pair " * 14 + "word pair " * 9), (4, "word pair " * 6), (5, "other text " * 3)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    keyed = df.select(F.col("doc_id").alias("__k1"), F.col("doc_id").alias("__k2"), F.col("text").alias("__text"))
+    slices = substring_dedup.find_slices(keyed, 60).where("k1 = 1").collect()
+    assert len(slices) < 10 and sum(r.n * r.times for r in slices) == 3000 - 60 + 1
+    texts = [t.encode() for _, t in rows]
+    got = {r.doc_id: (r.n_removed, r.n_spans, bytes(r.kept)) for r in substring_dedup.drop_repeats(df, 60).collect()}
+    for (i, _), b, gone in zip(rows, texts, brute_repeats(texts, 60), strict=True):
+        runs = int((np.diff(np.concatenate([[0], gone.astype(int)])) == 1).sum())
+        assert got[i] == (int(gone.sum()), runs, bytes(np.frombuffer(b, np.uint8)[~gone])), i
+
+
 # --- lines
 
 
