@@ -117,6 +117,34 @@ def test_equal_slices_in_a_row_are_one_record(spark):
         assert got[i] == (int(gone.sum()), runs, bytes(np.frombuffer(b, np.uint8)[~gone])), i
 
 
+def test_many_slices_of_one_anchor_are_split():
+    rng = random.Random(4)
+    find = substring_dedup.Anchors(60)
+    base = bytes(rng.choice(b"abcdefgh") for _ in range(400))
+    first, last, f = find.slices(np.frombuffer(base, np.uint8), np.array([400]))
+    i = int(np.argmax(last - first))
+    slices = set()
+    while len(slices) < 400:  # near copies: one byte changed, the anchor kept
+        t = bytearray(base)
+        t[rng.randrange(first[i], last[i] + 60)] = 122
+        a, z, g = find.slices(np.frombuffer(bytes(t), np.uint8), np.array([400]))
+        slices |= {(bytes(t[p : q + 60]), int(q - p + 1)) for p, q, v in zip(a, z, g, strict=True) if v == f[i]}
+        base = bytes(t) if rng.random() < 0.02 and f[i] in g else base
+    groups = {}
+    for piece, n in slices:
+        for group, lo, block in substring_dedup._blocks(piece, n, int(f[i]), find):
+            assert piece[lo : lo + len(block)] == block
+            groups.setdefault(group, set()).add(block)
+    assert max(map(len, groups.values())) < 100
+    where = {}
+    for group, blocks in groups.items():
+        for block in blocks:
+            for k in range(len(block) - 59):
+                where.setdefault(block[k : k + 60], set()).add(group)
+    assert set(where) == {piece[k : k + 60] for piece, n in slices for k in range(n)}
+    assert all(len(v) == 1 for v in where.values())
+
+
 # --- lines
 
 
