@@ -621,6 +621,25 @@ def test_stages_keep_clashing_columns(spark, odd, none):
         assert out.columns[-3:] == ["size", "shard", "slot"] and "shard_before_before" in out.columns
 
 
+def test_stages_take_texts_in_small_batches(spark, monkeypatch):
+    """Long texts reach the Python workers of a stage a few megabytes at a time, and a smaller limit of the session stays."""
+    import corpus_pipeline
+    import pyarrow as pa
+
+    from edgecube.llm.common import BATCH_BYTES
+
+    docs = spark.range(0, 200, 1, 1).select(F.col("id").alias("doc_id"), F.expr("repeat('abcdefg ', 12500)").alias("text"))
+    size = lambda batches: (pa.RecordBatch.from_pydict({"n": [b.nbytes]}) for b in batches)
+    monkeypatch.setattr(decontaminate, "drop_leaks", lambda docs, benchmark: docs.mapInArrow(size, "n long"))
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    for before, most in ((None, BATCH_BYTES), ("1m", 1 << 20), ("64m", BATCH_BYTES)):
+        if before:
+            spark.conf.set(key, before)
+        sizes = [r.n for r in dict(corpus_pipeline.STAGES)["decontamination"](spark, docs, SF).collect()]
+        spark.conf.unset(key)
+        assert sum(sizes) > 200 * 100_000 and max(sizes) < 2 * most
+
+
 # --- long texts
 
 
